@@ -5,13 +5,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kbforge.llm import mixing, packing, preference, quality, topk, urlfilter
+from kbforge.llm import linededup, mixing, nearsets, packing, preference, quality, topk, urlfilter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_line_alignment_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines of every document, how many go as common blocks of an earlier one, and the text that stays."""
+    kept = linededup.without_common_blocks(_table(spark, sf_dir, "documents"))
+    return kept.select("doc_id", "n_lines", "n_deleted", F.length("text").cast("long").alias("kept_chars"), F.sha2(F.col("text"), 256).alias("kept_sha256"))
+
+
 def op2_url_filter_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every page's URL judged by the five rules, looked up in a Bloom filter cascade."""
     rules = spark.createDataFrame(list(urlfilter.RULES), "verdict string, host string, path string")
@@ -45,7 +51,12 @@ def op8_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return preference.pairs(preference.alternate(_table(spark, sf_dir, "conversations")))
 
 
-QUERIES = {f.__name__: f for f in (op2_url_filter_cascade, op3_best_fit_packing, op4_quality_outliers, op5_norm_bucketed_topk, op7_pivotal_mixing, op8_preference_format)}
+def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of all documents whose 3-word shingle sets have a Jaccard similarity of 0.9 or more."""
+    return nearsets.joined(_table(spark, sf_dir, "documents"), 3, 90, 100)
+
+
+QUERIES = {f.__name__: f for f in (op1_line_alignment_dedup, op2_url_filter_cascade, op3_best_fit_packing, op4_quality_outliers, op5_norm_bucketed_topk, op7_pivotal_mixing, op8_preference_format, op10_ngram_jaccard_join)}
 
 _OP2 = r"""
 WITH u AS (SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages),
@@ -86,4 +97,16 @@ SELECT c.pair_id AS pair_id, nc AS n_chosen, nr AS n_rejected, coalesce(max(shar
 FROM c JOIN z ON c.pair_id = z.pair_id GROUP BY 1, 2, 3
 """
 
-ORACLES = {"op2_url_filter_cascade": _OP2, "op5_norm_bucketed_topk": _OP5, "op8_preference_format": _OP8}
+_OP10 = r"""
+WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+g AS (SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 3 THEN [array_to_string(ws, ' ')]
+                     ELSE list_distinct(list_transform(range(1, len(ws) - 1), lambda i: ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2])) END AS gs FROM w),
+s AS (SELECT doc_id, unnest(gs) AS gram FROM g),
+n AS (SELECT doc_id, len(gs) AS size FROM g),
+o AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS shared FROM s a JOIN s b ON a.gram = b.gram AND a.doc_id <> b.doc_id GROUP BY 1, 2),
+l AS (SELECT x, y FROM o JOIN n p ON p.doc_id = x JOIN n q ON q.doc_id = y WHERE 100 * shared >= 90 * (p.size + q.size - shared)),
+r(doc_id, reached) AS (SELECT doc_id, doc_id FROM n UNION SELECT r.doc_id, l.y FROM r JOIN l ON l.x = r.reached)
+SELECT r.doc_id AS doc_id, max(n.size) AS n_shingles, min(reached) AS component_id FROM r JOIN n ON n.doc_id = r.doc_id GROUP BY 1
+"""
+
+ORACLES = {"op2_url_filter_cascade": _OP2, "op5_norm_bucketed_topk": _OP5, "op8_preference_format": _OP8, "op10_ngram_jaccard_join": _OP10}
