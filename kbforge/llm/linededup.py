@@ -27,15 +27,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kbforge.llm.spans import Texts
-from kbforge.llm.tables import written
+from kbforge.llm.spans import Texts, by_bytes
+from kbforge.llm.tables import batch_rows, written
 
 MIN_WORDS, RARE = 5, 16
+#: Documents, or pairs of these, in an Arrow batch.
+_ROWS = 1000
 
 
 def _lines(min_words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in by_bytes(batches, 2):
             t = Texts(batch.column(2))
             begin, end, first = t.lines()
             wb, we, _ = t.words()
@@ -132,7 +134,8 @@ def marked(docs: DataFrame, min_words: int = MIN_WORDS, rare: int = RARE) -> Dat
     """docs with __gone, the places (from 0) of the lines that are to be deleted; null if none is."""
     doc, tag = _order(docs)
     rows = docs.where(F.col("text").isNotNull()).select(doc.alias("doc"), tag.alias("tag"), F.col("text").cast("string").alias("text"))
-    told = written(rows.mapInArrow(_lines(min_words), "doc long, tag long, lines array<long>, words array<int>"))
+    with batch_rows(docs.sparkSession, _ROWS):
+        told = written(rows.mapInArrow(_lines(min_words), "doc long, tag long, lines array<long>, words array<int>"))
     each = told.select("doc", "tag", F.explode(F.arrays_zip("lines", "words")).alias("x")).where(F.col("x.words") >= min_words).select(F.struct("doc", "tag").alias("d"), F.col("x.lines").alias("h"))
     holders = each.groupBy("h", "d").agg(F.count(F.lit(1)).alias("k")).select("h", "d")
     first = holders.groupBy("h").agg(F.min("d").alias("first"), F.max("d").alias("last"), F.count(F.lit(1)).alias("n")).where("first < last")
@@ -145,7 +148,8 @@ def marked(docs: DataFrame, min_words: int = MIN_WORDS, rare: int = RARE) -> Dat
     earlier = once.select(F.col("doc").alias("a_doc"), F.col("tag").alias("a_tag"), F.col("lines").alias("a_lines"))
     both = pairs.join(once, ["doc", "tag"]).join(earlier, ["a_doc", "a_tag"]).select("doc", "tag", "a_lines", "lines", "words")
     gone = both.mapInArrow(_compared(min_words), "doc long, tag long, gone array<int>").where(F.size("gone") > 0)
-    gone = written(gone.groupBy("doc", "tag").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("__gone")))
+    with batch_rows(docs.sparkSession, _ROWS):
+        gone = written(gone.groupBy("doc", "tag").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("__gone")))
     left = docs.withColumns({"__doc": doc, "__tag": tag})
     return left.join(gone, (left["__doc"] == gone["doc"]) & (left["__tag"] == gone["tag"]), "left").select(*[docs[c] for c in docs.columns], F.col("__gone"))
 

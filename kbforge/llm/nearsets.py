@@ -29,12 +29,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
-from kbforge.llm.spans import Texts, mix, windows
-from kbforge.llm.tables import drop, written
+from kbforge.llm.spans import Texts, by_bytes, mix, windows
+from kbforge.llm.tables import batch_rows, drop, written
 
 #: Tokens in a block of sets, and wanted nodes up to which a join may broadcast (16 bytes each).
 BLOCK_TOKENS, BROADCAST_ROWS = 40_000, 1_000_000
 _RATIO = 1.5
+#: Documents, and pairs of blocks, in an Arrow batch.
+_ROWS, _PAIRS = 1000, 16
 
 
 def bounds(most: int) -> np.ndarray:
@@ -97,7 +99,7 @@ def _described(k: int, num: int, den: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
         edges = bounds(1 << 20)
-        for batch in batches:
+        for batch in by_bytes(batches, 1):
             n, s1, s2, keys = [], [], [], []
             for tokens in sets_of(batch.column(1), k):
                 if len(tokens) >= edges[-2]:
@@ -119,7 +121,7 @@ def _described(k: int, num: int, den: int):
 def _whole(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
-        for batch in batches:
+        for batch in by_bytes(batches, 0):
             s1, s2, tokens = [], [], []
             for x in sets_of(batch.column(0), k):
                 own = signature(x)
@@ -246,7 +248,8 @@ def components(edges: DataFrame) -> DataFrame:
 def joined(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
     """doc_id, n_shingles, component_id of every row; sets link where den * intersection >= num * union."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    told = written(rows.mapInArrow(_described(k, num, den), "doc_id long, n long, s1 long, s2 long, keys array<long>"))
+    with batch_rows(docs.sparkSession, _ROWS):
+        told = written(rows.mapInArrow(_described(k, num, den), "doc_id long, n long, s1 long, s2 long, keys array<long>"))
     nodes = told.where("n > 0").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("node"))
     own = Window.partitionBy("key")
     shared = written(
@@ -268,10 +271,12 @@ def joined(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFr
     n_wanted = wanted.count()
     sets = rows.select("text").mapInArrow(_whole(k), "s1 long, s2 long, tokens binary")
     found = sets.join(F.broadcast(wanted) if n_wanted <= BROADCAST_ROWS else wanted, ["s1", "s2"]).dropDuplicates(["s1", "s2"])
-    blocks = written(found.select("block", "node", "tokens").groupBy("block").applyInArrow(_blocked, "block long, members long, nodes binary, sizes binary, tokens binary"))
+    with batch_rows(docs.sparkSession, _ROWS):
+        blocks = written(found.select("block", "node", "tokens").groupBy("block").applyInArrow(_blocked, "block long, members long, nodes binary, sizes binary, tokens binary"))
     right = blocks.select(F.col("block").alias("block2"), F.col("nodes").alias("nodes2"), F.col("sizes").alias("sizes2"), F.col("tokens").alias("tokens2"))
     both = met.join(blocks, "block").join(right, "block2").select("nodes", "sizes", "tokens", "nodes2", "sizes2", "tokens2", (F.col("block") == F.col("block2")).alias("same"))
-    edges = both.mapInArrow(_compared(num, den), "a long, b long")
+    with batch_rows(docs.sparkSession, _PAIRS):
+        edges = written(both.mapInArrow(_compared(num, den), "a long, b long"))
     linked = components(edges)
     by_set = nodes.join(linked, "node", "left").select("s1", "s2", F.coalesce("component", "node").alias("component"))
     sets_told = told.select("doc_id", "n", "s1", "s2")

@@ -23,8 +23,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kbforge.llm.spans import Texts
-from kbforge.llm.tables import written
+from kbforge.llm.spans import Texts, by_bytes
+from kbforge.llm.tables import batch_rows, written
 
 LENGTH, END = 2048, 0
 #: Items that one task packs at a time; a sequence with less room than SLACK is done.
@@ -32,7 +32,7 @@ GROUP, SLACK = 16_384, 4
 VOCABULARY = "byte_bpe_50k"
 _SPECIAL = b"<|endoftext|>"
 _WIDE_SPACE = (b"\xc2\x85", b"\xc2\xa0", b"\xe1\x9a\x80", b"\xe2\x80", b"\xe2\x81\x9f", b"\xe3\x80\x80")
-_CACHE = 400_000
+_CACHE, _ROWS = 400_000, 2000
 
 
 @cache
@@ -160,7 +160,7 @@ def _pieces(length: int, end: int, vocabulary: str):
 
         waiting = 0
         nulls: list[pa.RecordBatch] = []
-        for batch in batches:
+        for batch in by_bytes(batches, 1, 16 << 20):
             ids, at = encoder.encode(batch.column(1))
             known = batch.column(0).is_valid().to_numpy(zero_copy_only=False)
             docs = batch.column(0).fill_null(0).to_numpy()
@@ -201,9 +201,9 @@ def _again(length: int):
 
 def pack(docs: DataFrame, length: int = LENGTH, end: int = END, vocabulary: str = VOCABULARY) -> DataFrame:
     """One row for each piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
-    pieces = written(
-        docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(_pieces(length, end, vocabulary), "doc_id long, piece int, start long, length long, ids_crc32 long, item long, offset long, fill long")
-    )
+    schema = "doc_id long, piece int, start long, length long, ids_crc32 long, item long, offset long, fill long"
+    with batch_rows(docs.sparkSession, _ROWS):
+        pieces = written(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(_pieces(length, end, vocabulary), schema))
     out = pieces.withColumnRenamed("item", "sequence_id")
     bins = written(pieces.where(F.col("fill") < length - SLACK).groupBy("item").agg(F.max("fill").alias("fill")))
     n, level = bins.count(), 0

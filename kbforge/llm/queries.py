@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kbforge.llm import linededup, mixing, nearsets, packing, preference, quality, topk, urlfilter
+from kbforge.llm import linededup, maxent, mixing, nearsets, packing, personal, preference, quality, topk, urlfilter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -40,6 +40,11 @@ def op5_norm_bucketed_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(v, v.where(F.pmod("id", F.lit(20)) == 0), 20)
 
 
+def op6_maxent_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Unigram and model log probability of every document; every fifth by checksum is held out."""
+    return maxent.scores(_table(spark, sf_dir, "documents"))
+
+
 def op7_pivotal_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words that the mix takes of every document."""
     p = mixing.plan(_table(spark, sf_dir, "documents"))
@@ -51,12 +56,19 @@ def op8_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return preference.pairs(preference.alternate(_table(spark, sf_dir, "conversations")))
 
 
+def op9_weak_supervision_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data in every document: the base's counts and digest, and all spans."""
+    p = personal.spans(_table(spark, sf_dir, "documents"))
+    base = F.filter("spans", lambda s: s["base"])
+    return p.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(personal.joined(base), 256).alias("base_sha256"), personal.joined(F.col("spans")).alias("spans"))
+
+
 def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Components of all documents whose 3-word shingle sets have a Jaccard similarity of 0.9 or more."""
     return nearsets.joined(_table(spark, sf_dir, "documents"), 3, 90, 100)
 
 
-QUERIES = {f.__name__: f for f in (op1_line_alignment_dedup, op2_url_filter_cascade, op3_best_fit_packing, op4_quality_outliers, op5_norm_bucketed_topk, op7_pivotal_mixing, op8_preference_format, op10_ngram_jaccard_join)}
+QUERIES = {f.__name__: f for f in (op1_line_alignment_dedup, op2_url_filter_cascade, op3_best_fit_packing, op4_quality_outliers, op5_norm_bucketed_topk, op6_maxent_scores, op7_pivotal_mixing, op8_preference_format, op9_weak_supervision_pii, op10_ngram_jaccard_join)}
 
 _OP2 = r"""
 WITH u AS (SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages),

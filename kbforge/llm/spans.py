@@ -7,6 +7,8 @@ no Python object is made for a word.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -33,6 +35,17 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def by_bytes(batches: Iterator[pa.RecordBatch], column: int, most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of so many bytes of text at most (or of one row): what is made of them is larger."""
+    for batch in batches:
+        ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+        a, done = 0, 0
+        while a < batch.num_rows:
+            b = max(a + 1, int(np.searchsorted(ends, done + most, "right")))
+            yield batch.slice(a, b - a)
+            a, done = b, int(ends[b - 1])
+
+
 class Texts:
     """Texts as one buffer. data: bytes; at: where each text begins, and the end. Null counts as empty."""
 
