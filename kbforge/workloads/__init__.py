@@ -3,3 +3,5 @@
 from kbforge.registry import Registry
 
 REGISTRY = Registry()
+
+from kbforge.workloads import graph  # noqa: E402, F401
