@@ -27,8 +27,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kbforge.llm.spans import Texts, mix, windows
-from kbforge.llm.tables import written
+from kbforge.llm.spans import Texts, by_bytes, mix, windows
+from kbforge.llm.tables import batch_rows, written
 
 WINDOW, LEAST_WORDS, REPEAT_PERCENT = 8, 20, 30
 #: Share of the rows in the covariance, steps, and smallest group that has an estimate of its own.
@@ -95,7 +95,7 @@ def measure(texts: pa.Array) -> dict[str, np.ndarray]:
 
 
 def _measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in by_bytes(batches, -1):
         got = measure(batch.column(batch.num_columns - 1))
         yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *(pa.array(got[c].astype(np.int64)) for c in _COUNTS)], names=[*batch.schema.names[:-1], *_COUNTS])
 
@@ -164,15 +164,21 @@ _ESTIMATE = "level int, lang string, source string, n long, centre array<double>
 def _distance(names: tuple[str, ...]):
     d = len(names)
     diff = [F.col(c) - F.element_at("centre", i + 1) for i, c in enumerate(names)]
-    return sum((F.element_at("precision", i * d + j + 1) * diff[i] * diff[j] for i in range(d) for j in range(d)), F.lit(0.0))
+    # the precision is symmetric
+    return sum((diff[i] * (F.element_at("precision", i * d + i + 1) * diff[i] + sum((2 * F.element_at("precision", i * d + j + 1) * diff[j] for j in range(i + 1, d)), F.lit(0.0))) for i in range(d)), F.lit(0.0))
 
 
 def _sums_of(rows: DataFrame, names: tuple[str, ...]) -> DataFrame:
+    """Sums and sums of products, in aggregates small enough for generated code."""
     d = len(names)
-    pairs = [F.sum(F.col(names[i]) * F.col(names[j])) for i in range(d) for j in range(i, d)]
-    sums = rows.groupBy(*_BY).agg(F.count(F.lit(1)).alias("n"), F.array(*[F.sum(c) for c in names]).alias("s1"), F.array(*pairs).alias("half"))
-    at = {(i, j): k for k, (i, j) in enumerate((i, j) for i in range(d) for j in range(i, d))}
-    return sums.select(*_BY, "n", "s1", F.array(*[F.col("half")[at[min(i, j), max(i, j)]] for i in range(d) for j in range(d)]).alias("s2"))
+    at = {p: k for k, p in enumerate((i, j) for i in range(d) for j in range(i, d))}
+    products = [F.sum(F.col(names[i]) * F.col(names[j])) for i, j in at]
+    cuts = [products[k : k + 12] for k in range(0, len(products), 12)]
+    out = rows.groupBy(*_BY).agg(F.count(F.lit(1)).alias("n"), F.array(*[F.sum(c) for c in names]).alias("s1"))
+    for k, cut in enumerate(cuts):
+        out = _with(out, rows.groupBy(*_BY).agg(F.array(*cut).alias(f"p{k}")))
+    half = F.concat(*[F.col(f"p{k}") for k in range(len(cuts))])
+    return out.withColumn("half", half).select(*_BY, "n", "s1", F.array(*[F.col("half")[at[min(i, j), max(i, j)]] for i in range(d) for j in range(d)]).alias("s2"))
 
 
 def _with(rows: DataFrame, of_group: DataFrame) -> DataFrame:
@@ -186,18 +192,19 @@ def estimates(rows: DataFrame, names: tuple[str, ...] = STATS, floors: tuple[flo
     quantiles = rows.groupBy(*_BY).agg(F.count(F.lit(1)).alias("n"), *[F.percentile_approx(c, F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 1000).alias(c) for c in names])
     spread = [F.greatest((F.col(c)[2] - F.col(c)[0]) / 1.349, F.lit(f)) for c, f in zip(names, floors, strict=True)]
     now = quantiles.select(*_BY, "n", F.array(*[F.col(c)[1] for c in names]).alias("centre"), F.array(*[1 / (spread[i] * spread[i]) if i == j else F.lit(0.0) for i in range(d) for j in range(d)]).alias("precision"))
+    now = written(now)
     for _ in range(steps):
-        now = written(now)
-        near = _with(rows, now.drop("n")).withColumn("d2", _distance(names)).select(*_BY, *names, "d2")
+        near = written(_with(rows, now.drop("n")).withColumn("d2", _distance(names)).select(*_BY, *names, "d2"))
         limits = near.groupBy(*_BY).agg(F.percentile_approx("d2", F.lit(cover), 1000).alias("limit"))
         kept = _with(near, limits).where(F.col("d2") <= F.col("limit"))
-        now = _sums_of(kept, names).mapInArrow(_solve(names, floors, cover), _ESTIMATE)
-    return written(now)
+        now = written(_sums_of(kept, names).mapInArrow(_solve(names, floors, cover), _ESTIMATE))
+    return now
 
 
 def verdicts(docs: DataFrame, *keep, tail: float = TAIL, small: int = SMALL) -> DataFrame:
     """The kept columns, the counts, base_failed, d2 (squared distance; null if base_failed) and kept."""
-    rows = written(statistics(docs, *keep))
+    with batch_rows(docs.sparkSession, 1000):
+        rows = written(statistics(docs, *keep))
     none = F.lit(None).cast("string")
     levels = F.array(*[F.struct(F.lit(i).alias("level"), lang.alias("lang"), source.alias("source")) for i, (lang, source) in enumerate(((F.col("lang"), F.col("source")), (F.col("lang"), none), (none, none)))])
     made = estimates(rows.where(~F.col("base_failed")).select(F.inline(levels), *STATS))
