@@ -5,3 +5,4 @@ from kbforge.registry import Registry
 REGISTRY = Registry()
 
 from kbforge.workloads import graph  # noqa: E402, F401
+from kbforge.workloads import relational  # noqa: E402, F401
