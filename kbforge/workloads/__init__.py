@@ -6,3 +6,4 @@ REGISTRY = Registry()
 
 from kbforge.workloads import graph  # noqa: E402, F401
 from kbforge.workloads import relational  # noqa: E402, F401
+from kbforge.workloads import knowledge  # noqa: E402, F401
