@@ -35,6 +35,8 @@ CLASSES, OWN = 96, 47
 #: Buckets of features, rounds, tokens of a gradient step, and step size.
 BUCKETS, ROUNDS, STEP, RATE = 1 << 15, 2, 4096, 0.5
 TOP = 1 << 20
+#: Training tokens of a task and round, at least: a task's changes are as large as the weights.
+SHARE = 16_000_000
 #: Tasks whose changes meet in one group of the tree, and feature rows in a block of weights.
 FAN, ROWS = 32, 1024
 _FEATURES = 4
@@ -207,7 +209,7 @@ def train(texts: DataFrame, v: Vocabulary, rounds: int = ROUNDS) -> tuple[np.nda
     shared = sc.broadcast(v)
     for r in range(rounds):
         start = sc.broadcast((weights, bias))
-        own = texts.where((F.col("share") >= r / rounds) & (F.col("share") < (r + 1) / rounds)).select("text")
+        own = texts.where((F.col("share") >= r / rounds) & (F.col("share") < (r + 1) / rounds)).select("text").coalesce(max(1, -(-v.tokens // (rounds * SHARE))))
         with batch_rows(texts.sparkSession, _TEXTS):
             changes = written(own.mapInArrow(_trained(shared, start), _CHANGES))
         parts = (changes.agg(F.max("part")).first()[0] or 0) + 1
