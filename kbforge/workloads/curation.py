@@ -13,9 +13,9 @@ from kbforge.sources.catalog import ROOT, Catalog
 from kbforge.workloads import REGISTRY
 from kbforge.workloads.graph import _ANCESTORS, CONCEPTS, GRAPH, PARTS, VECTORS, built, naming
 from kbforge.workloads.knowledge import PRIORITY, SENSES, prioritized, senses
+from kbforge.workloads.relational import n
 
 Q = REGISTRY.query
-n = F.count(F.lit(1))
 
 COMMANDS = """
 add node "c:extra" as concept            # a new concept under naming
@@ -173,7 +173,7 @@ def delta(spark, d) -> tuple[DataFrame, DataFrame, DataFrame]:
 
 Q("q_incremental_safe", f"WITH RECURSIVE {_ANCESTORS.removeprefix('WITH RECURSIVE ')} SELECT parent AS src, child AS dst FROM up")(lambda spark, d: apply_safe(*_update(spark, d))[0].distinct())
 Q("q_incremental_queue", "SELECT * FROM (VALUES ('a:part:x', 'c:name:large ring', 'instance'), ('a:part:x', 'c:name:small ring', 'instance'), ('c:new', 'v:naming', 'concept')) t(node, parent, kind)")(lambda spark, d: apply_safe(*_update(spark, d))[1])
-Q("q_incremental_classes", "SELECT kind, safe, n FROM (SELECT 'instance' AS kind, true AS safe, count(*) AS n FROM part WHERE CAST(p_partkey AS VARCHAR) LIKE '%00' UNION ALL SELECT 'instance', false, 2 UNION ALL SELECT 'synonym', true, 1 UNION ALL SELECT 'concept', false, 1) WHERE n > 0")(lambda spark, d: classify_updates(_update(spark, d)[1], _update(spark, d)[2]).groupBy("kind", "safe").agg(n.alias("n")))
+Q("q_incremental_classes", "SELECT kind, safe, n FROM (SELECT 'instance' AS kind, true AS safe, count(*) AS n FROM part WHERE CAST(p_partkey AS VARCHAR) LIKE '%00' UNION ALL SELECT 'instance', false, 2 UNION ALL SELECT 'synonym', true, 1 UNION ALL SELECT 'concept', false, 1) WHERE n > 0")(lambda spark, d: classify_updates(_update(spark, d)[1], _update(spark, d)[2]).groupBy("kind", "safe").agg(n().alias("n")))
 
 
 def _update(spark, d) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -188,24 +188,24 @@ UNION ALL SELECT 'verticals', count(*) FROM nodes WHERE node LIKE 'v:%' UNION AL
 def _composition(e: DataFrame) -> DataFrame:
     nodes = e.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
     kind = F.when(F.startswith("node", F.lit("c:")), "concepts").when(F.startswith("node", F.lit("a:")), "instances").otherwise("verticals")
-    return nodes.groupBy(kind.alias("measure")).agg(n.alias("value")).unionByName(e.agg(n.alias("value")).select(F.lit("edges").alias("measure"), "value"))
+    return nodes.groupBy(kind.alias("measure")).agg(n().alias("value")).unionByName(e.agg(n().alias("value")).select(F.lit("edges").alias("measure"), "value"))
 
 
-Q("q_stats_relations", f"WITH {PRIORITY} SELECT priority, count(*) AS n FROM prio GROUP BY 1")(lambda spark, d: prioritized(spark, d).groupBy("priority").agg(n.alias("n")))
+Q("q_stats_relations", f"WITH {PRIORITY} SELECT priority, count(*) AS n FROM prio GROUP BY 1")(lambda spark, d: prioritized(spark, d).groupBy("priority").agg(n().alias("n")))
 Q("q_stats_extremes", f"""WITH {SENSES}, {GRAPH.replace('parts AS', 'parts AS', 1)}, ch AS (SELECT src, count(*) AS c FROM edges GROUP BY 1), hm AS (SELECT surface, count(*) AS c FROM senses GROUP BY 1)
 SELECT 'max_children_raw' AS measure, max(c)::BIGINT AS value FROM ch UNION ALL SELECT 'max_homonyms', max(c)::BIGINT FROM hm""")(lambda spark, d: _extremes(spark, d))
 
 
 def _extremes(spark, d) -> DataFrame:
-    children = Catalog(spark, d).edges().groupBy("src").agg(n.alias("c")).agg(F.max("c").alias("value")).select(F.lit("max_children_raw").alias("measure"), "value")
-    return children.unionByName(senses(spark, d).groupBy("surface").agg(n.alias("c")).agg(F.max("c").alias("value")).select(F.lit("max_homonyms").alias("measure"), "value"))
+    children = Catalog(spark, d).edges().groupBy("src").agg(n().alias("c")).agg(F.max("c").alias("value")).select(F.lit("max_children_raw").alias("measure"), "value")
+    return children.unionByName(senses(spark, d).groupBy("surface").agg(n().alias("c")).agg(F.max("c").alias("value")).select(F.lit("max_homonyms").alias("measure"), "value"))
 
 
 @Q("q_stats_dag_extremes")
 def q_stats_dag_extremes(spark, d):
     """The widest concept before and after cycles are broken, and the concept with most leaf descendants."""
     b = built(spark, d)
-    widest = lambda e, name: e.groupBy("src").agg(n.alias("c")).agg(F.max("c").alias("value")).select(F.lit(name).alias("measure"), "value")
+    widest = lambda e, name: e.groupBy("src").agg(n().alias("c")).agg(F.max("c").alias("value")).select(F.lit(name).alias("measure"), "value")
     e = b.tree.select(F.col("parent").alias("src"), F.col("child").alias("dst"))
-    below = graphs.ancestors(e).where(F.startswith("node", F.lit("a:"))).groupBy("ancestor").agg(n.alias("c")).agg(F.max("c").alias("value")).select(F.lit("max_leaf_descendants").alias("measure"), "value")
+    below = graphs.ancestors(e).where(F.startswith("node", F.lit("a:"))).groupBy("ancestor").agg(n().alias("c")).agg(F.max("c").alias("value")).select(F.lit("max_leaf_descendants").alias("measure"), "value")
     return widest(b.edges.distinct(), "max_children_raw").unionByName(widest(b.dag, "max_children_dag")).unionByName(below)

@@ -11,10 +11,9 @@ from kbforge.registry import table
 from kbforge.sources.catalog import Catalog
 from kbforge.workloads import REGISTRY
 from kbforge.workloads.graph import CONCEPTS, MENTIONS, PARTS, TRADE
-from kbforge.workloads.relational import micros
+from kbforge.workloads.relational import micros, n
 
 Q = REGISTRY.query
-n = F.count(F.lit(1))
 
 
 # --- relations -------------------------------------------------------------------------------------------------
@@ -83,7 +82,7 @@ def views(spark, d) -> DataFrame:
 
 def senses(spark, d) -> DataFrame:
     t = table(spark, d, "pages").select(F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("surface"), F.col("page_id").alias("target")).where("surface <> ''")
-    return t.join(views(spark, d).groupBy(F.col("node").alias("target")).agg(n.alias("views")), "target", "left").na.fill(0, ["views"])
+    return t.join(views(spark, d).groupBy(F.col("node").alias("target")).agg(n().alias("views")), "target", "left").na.fill(0, ["views"])
 
 
 def as_of(spark, d):
@@ -113,7 +112,7 @@ def messages(spark, d) -> DataFrame:
     """msg_id, ts, user_id, nation, text: each event says a turn of the conversation that its property names."""
     c = table(spark, d, "conversations")
     w = Window.partitionBy("conv_id")
-    turns = c.select("conv_id", "text", (F.row_number().over(w.orderBy("turn")) - 1).alias("k"), n.over(w).alias("size"))
+    turns = c.select("conv_id", "text", (F.row_number().over(w.orderBy("turn")) - 1).alias("k"), n().over(w).alias("size"))
     convs = c.select(F.count_distinct("conv_id").alias("convs"))
     e = table(spark, d, "events").select(F.col("event_id").alias("msg_id"), "ts", "user_id", F.get_json_object("props", "$.k").cast("long").alias("p")).crossJoin(F.broadcast(convs))
     e = e.select("msg_id", "ts", "user_id", (F.col("user_id") % 25).cast("int").alias("nation"), (F.col("p") % F.col("convs")).alias("conv_id"))
@@ -184,9 +183,9 @@ Q("q_match_cascade", f"WITH {CASCADE} SELECT * FROM casc")(lambda spark, d: inte
 for _k, _s in (("case1", "exact"), ("case2", "same_name"), ("case3", "concordance"), ("alerts", "alert"), ("created", "created")):
     Q(f"q_match_{_k}", _STAGE(_s))(lambda spark, d, s=_s: integrate.cascade(*source_and_kb(spark, d)).where(F.col("stage") == s).select("sid", "kb_id", "score"))
 Q("q_match_quality", f"WITH {CASCADE} SELECT stage, count(*) AS n, count(*) FILTER (sid = kb_id) AS correct, 1000000 * count(*) FILTER (sid = kb_id) // count(*) AS precision_ppm FROM casc GROUP BY 1")(
-    lambda spark, d: integrate.cascade(*source_and_kb(spark, d)).groupBy("stage").agg(n.alias("n"), F.count_if(F.col("sid") == F.col("kb_id")).alias("correct")).withColumn("precision_ppm", F.floor(1_000_000 * F.col("correct") / F.col("n")))
+    lambda spark, d: integrate.cascade(*source_and_kb(spark, d)).groupBy("stage").agg(n().alias("n"), F.count_if(F.col("sid") == F.col("kb_id")).alias("correct")).withColumn("precision_ppm", F.floor(1_000_000 * F.col("correct") / F.col("n")))
 )
-Q("q_match_exact_only", f"WITH {CASCADE} SELECT count(*) AS matched, count(*) FILTER (sid = kb_id) AS correct FROM c1")(lambda spark, d: integrate.exact(*source_and_kb(spark, d)[:2]).agg(n.alias("matched"), F.count_if(F.col("sid") == F.col("kb_id")).alias("correct")))
+Q("q_match_exact_only", f"WITH {CASCADE} SELECT count(*) AS matched, count(*) FILTER (sid = kb_id) AS correct FROM c1")(lambda spark, d: integrate.exact(*source_and_kb(spark, d)[:2]).agg(n().alias("matched"), F.count_if(F.col("sid") == F.col("kb_id")).alias("correct")))
 Q("q_concordance", f"""WITH {SOURCES}, s AS (SELECT DISTINCT category AS src_cat, name FROM source), k AS (SELECT DISTINCT category AS kb_cat, name FROM kb), z AS (SELECT src_cat, count(*) AS size FROM s GROUP BY 1),
 o AS (SELECT src_cat, kb_cat, count(*) AS n FROM s JOIN k USING (name) GROUP BY 1, 2) SELECT src_cat, kb_cat, score FROM (SELECT src_cat, kb_cat, 1000000 * n // size AS score, row_number() OVER (PARTITION BY src_cat ORDER BY 1000000 * n // size DESC, kb_cat) AS r FROM o JOIN z USING (src_cat)) WHERE r = 1 AND score > 0""")(
     lambda spark, d: integrate.match_categories(*[x.select("category", "name") for x in source_and_kb(spark, d)[:2]], how="instances")
@@ -234,7 +233,7 @@ def _events(spark, d):
     return dictionary(spark, d).select("surface", F.concat(F.lit("event"), (F.row_number().over(w) % 5).cast("string")).alias("event"))
 
 
-Q("q_event_hourly", f"WITH {HEARD} SELECT node, epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS h, count(*) AS n FROM heard GROUP BY 1, 2")(lambda spark, d: heard(spark, d).groupBy("node", F.window("ts", "1 hour").alias("w")).agg(n.alias("n")).select("node", micros("w.start").alias("h"), "n"))
+Q("q_event_hourly", f"WITH {HEARD} SELECT node, epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS h, count(*) AS n FROM heard GROUP BY 1, 2")(lambda spark, d: heard(spark, d).groupBy("node", F.window("ts", "1 hour").alias("w")).agg(n().alias("n")).select("node", micros("w.start").alias("h"), "n"))
 Q("q_emerging", f"WITH {HEARD}, t AS (SELECT {AS_OF} AS t), c AS (SELECT node, count(*) FILTER (ts > t - INTERVAL 1 HOUR) AS recent, count(*) FILTER (ts <= t - INTERVAL 1 HOUR) AS before FROM heard, t WHERE ts > t - INTERVAL 24 HOUR AND ts <= t GROUP BY 1) SELECT *, 1000000 * (recent + 1) * 23 // (before + 1) AS score FROM c ORDER BY score DESC, node LIMIT 10")(lambda spark, d: mentions.emerging(heard(spark, d).select("node", "ts"), as_of(spark, d)))
 Q("q_user_interests", f"WITH {HEARD}, c AS (SELECT user_id, node, count(*) AS n FROM heard GROUP BY 1, 2 HAVING count(*) >= 3) SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY n DESC, node) AS rank FROM c) WHERE rank <= 5")(lambda spark, d: mentions.interests(heard(spark, d), "user_id"))
 _BOUGHT = "bought AS (SELECT DISTINCT o_custkey AS user_id, 'c:name:' || p_name AS node, o_orderkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON p_partkey = l_partkey)"
@@ -257,8 +256,8 @@ def _gifts(spark, d):
 
 
 _REGION = "sold AS (SELECT r_name AS region, p_type AS node, count(*) AS n FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey JOIN part ON p_partkey = l_partkey GROUP BY 1, 2)"
-Q("q_region_interests", f"WITH {_REGION} SELECT region, node, n, CAST(1000000 * (n * (SELECT sum(n) FROM sold)) // ((sum(n) OVER (PARTITION BY region)) * (sum(n) OVER (PARTITION BY node))) AS BIGINT) AS lift FROM sold")(lambda spark, d: mentions.lift(_sold(spark, d).groupBy("region", "node").agg(n.alias("n")), "region"))
-Q("q_region_season", "SELECT r_name AS region, month(l_shipdate) AS month, count(*) AS n FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY ROLLUP(r_name, month(l_shipdate))")(lambda spark, d: _sold(spark, d).rollup("region", "month").agg(n.alias("n")))
+Q("q_region_interests", f"WITH {_REGION} SELECT region, node, n, CAST(1000000 * (n * (SELECT sum(n) FROM sold)) // ((sum(n) OVER (PARTITION BY region)) * (sum(n) OVER (PARTITION BY node))) AS BIGINT) AS lift FROM sold")(lambda spark, d: mentions.lift(_sold(spark, d).groupBy("region", "node").agg(n().alias("n")), "region"))
+Q("q_region_season", "SELECT r_name AS region, month(l_shipdate) AS month, count(*) AS n FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY ROLLUP(r_name, month(l_shipdate))")(lambda spark, d: _sold(spark, d).rollup("region", "month").agg(n().alias("n")))
 
 
 def _sold(spark, d) -> DataFrame:

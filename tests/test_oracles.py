@@ -43,3 +43,11 @@ def test_entry_module():
     q, o = e.queries(), e.oracle_sql()
     assert set(o) <= set(q) and len(q) > 100
     assert ("pipeline" in q) == (importlib.util.find_spec("corpus_pipeline") is not None)
+
+
+def test_import_needs_no_session():
+    import subprocess
+    import sys
+
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()))"], capture_output=True, text=True, cwd=os.path.dirname(os.path.dirname(os.path.abspath(__file__))), check=True)
+    assert int(done.stdout.split()[-1]) > 100
