@@ -9,3 +9,4 @@ from kbforge.workloads import relational  # noqa: E402, F401
 from kbforge.workloads import knowledge  # noqa: E402, F401
 from kbforge.workloads import curation  # noqa: E402, F401
 from kbforge.workloads import streams  # noqa: E402, F401
+from kbforge.workloads import applications  # noqa: E402, F401
