@@ -30,13 +30,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window
 
 from kbforge.llm.spans import Texts, by_bytes, mix, windows
-from kbforge.llm.tables import batch_rows, drop, written
+from kbforge.llm.tables import batch_rows, drop, release, written
 
 #: Tokens in a block of sets, and wanted nodes up to which a join may broadcast (16 bytes each).
-BLOCK_TOKENS, BROADCAST_ROWS = 40_000, 1_000_000
+BLOCK_TOKENS, BROADCAST_ROWS = 200_000, 1_000_000
 _RATIO = 1.5
 #: Documents, and pairs of blocks, in an Arrow batch.
-_ROWS, _PAIRS = 1000, 16
+_ROWS, _PAIRS = 1000, 8
 
 
 def bounds(most: int) -> np.ndarray:
@@ -95,25 +95,33 @@ def _long(rows: list[int]) -> pa.Array:
     return pa.array(rows, pa.int64())
 
 
-def _described(k: int, num: int, den: int):
+def _described(k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in by_bytes(batches, 1):
+            sets = sets_of(batch.column(1), k)
+            marks = [signature(x) for x in sets]
+            yield pa.RecordBatch.from_arrays([batch.column(0), _long([len(x) for x in sets]), _long([a for a, _ in marks]), _long([b for _, b in marks])], names=["doc_id", "n", "s1", "s2"])
+
+    return run
+
+
+def _keyed(k: int, num: int, den: int):
+    """A row for each key of each set, once in a task."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
         edges = bounds(1 << 20)
-        for batch in by_bytes(batches, 1):
-            n, s1, s2, keys = [], [], [], []
-            for tokens in sets_of(batch.column(1), k):
+        for batch in by_bytes(batches, 0):
+            for tokens in sets_of(batch.column(0), k):
+                own = signature(tokens)
+                if not len(tokens) or own in seen:
+                    continue
+                seen.add(own)
                 if len(tokens) >= edges[-2]:
                     edges = bounds(2 * len(tokens))
-                a, b = signature(tokens)
-                n.append(len(tokens))
-                s1.append(a)
-                s2.append(b)
-                new = len(tokens) > 0 and (a, b) not in seen
-                seen.add((a, b))
-                keys.append(keys_of(tokens, edges, num, den).view(np.int64) if new else np.zeros(0, np.int64))
-            at = np.concatenate(([0], np.cumsum([len(x) for x in keys]))).astype(np.int32)
-            flat = np.concatenate(keys) if keys else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), _long(n), _long(s1), _long(s2), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], names=["doc_id", "n", "s1", "s2", "keys"])
+                keys = keys_of(tokens, edges, num, den).view(np.int64)
+                if len(keys):
+                    yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(np.full(len(keys), own[0]))], names=["key", "s1"])
 
     return run
 
@@ -249,23 +257,26 @@ def joined(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFr
     """doc_id, n_shingles, component_id of every row; sets link where den * intersection >= num * union."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     with batch_rows(docs.sparkSession, _ROWS):
-        told = written(rows.mapInArrow(_described(k, num, den), "doc_id long, n long, s1 long, s2 long, keys array<long>"))
+        told = written(rows.mapInArrow(_described(k), "doc_id long, n long, s1 long, s2 long"))
+        keys = rows.select("text").mapInArrow(_keyed(k, num, den), "key long, s1 long")
+        own = Window.partitionBy("key")
+        shared = written(keys.withColumn("low", F.min("s1").over(own)).withColumn("high", F.max("s1").over(own)).where("low < high").select("key", "s1").distinct())
+    release(docs.sparkSession)
     nodes = told.where("n > 0").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("node"))
-    own = Window.partitionBy("key")
-    shared = written(
-        told.select(F.explode("keys").alias("key"), "s1").withColumn("low", F.min("s1").over(own)).withColumn("high", F.max("s1").over(own)).where("low < high").select("key", "s1").distinct()
-    )
     popular = shared.groupBy("key").agg(F.count(F.lit(1)).alias("n"))
     home = shared.join(popular, "key").groupBy("s1").agg(F.max(F.struct("n", "key")).alias("h")).select("s1", F.col("h.key").alias("home"))
     members = written(nodes.where("node is not null").join(home, "s1").select("s1", "s2", "n", "node", "home"))
     parts = members.groupBy("home").agg(F.ceil(F.sum("n") / BLOCK_TOKENS).alias("parts"))
     members = written(members.join(parts, "home").select("s1", "s2", "n", "node", F.xxhash64("home", F.pmod(F.xxhash64("s1", "s2"), F.col("parts"))).alias("block")))
-    sized = members.groupBy("block").agg(F.min("n").alias("least"), F.max("n").alias("most"), F.count(F.lit(1)).alias("members"))
+    sized = members.groupBy("block").agg(F.min("n").alias("least"), F.max("n").alias("most"), F.count(F.lit(1)).alias("members"), F.sum("n").alias("total"))
     cells = shared.join(members.select("s1", "block"), "s1").select("key", "block").distinct().join(sized, "block")
     cells = written(cells)
-    other = cells.select("key", *[F.col(c).alias(f"{c}2") for c in ("block", "least", "most")])
+    other = cells.select("key", *[F.col(c).alias(f"{c}2") for c in ("block", "least", "most", "total")])
     # groups that share a key, of sizes that can link
-    met = cells.join(other, "key").where((F.col("block") < F.col("block2")) & (F.col("most") * den >= F.col("least2") * num) & (F.col("most2") * den >= F.col("least") * num)).select("block", "block2").distinct()
+    met = cells.join(other, "key").where((F.col("block") < F.col("block2")) & (F.col("most") * den >= F.col("least2") * num) & (F.col("most2") * den >= F.col("least") * num))
+    # the smaller group travels to the larger
+    small = F.col("total") <= F.col("total2")
+    met = met.select(F.when(small, F.col("block")).otherwise(F.col("block2")).alias("block"), F.when(small, F.col("block2")).otherwise(F.col("block")).alias("block2")).distinct()
     met = met.unionByName(sized.where("members > 1").select("block", F.col("block").alias("block2")))
     wanted = members.select("s1", "s2", "node", "block")
     n_wanted = wanted.count()
@@ -273,6 +284,7 @@ def joined(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFr
     found = sets.join(F.broadcast(wanted) if n_wanted <= BROADCAST_ROWS else wanted, ["s1", "s2"]).dropDuplicates(["s1", "s2"])
     with batch_rows(docs.sparkSession, _ROWS):
         blocks = written(found.select("block", "node", "tokens").groupBy("block").applyInArrow(_blocked, "block long, members long, nodes binary, sizes binary, tokens binary"))
+    release(docs.sparkSession)
     right = blocks.select(F.col("block").alias("block2"), F.col("nodes").alias("nodes2"), F.col("sizes").alias("sizes2"), F.col("tokens").alias("tokens2"))
     both = met.join(blocks, "block").join(right, "block2").select("nodes", "sizes", "tokens", "nodes2", "sizes2", "tokens2", (F.col("block") == F.col("block2")).alias("same"))
     with batch_rows(docs.sparkSession, _PAIRS):
