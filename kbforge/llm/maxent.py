@@ -31,12 +31,12 @@ from kbforge.llm.spans import Texts, by_bytes, mix
 from kbforge.llm.tables import batch_rows, written
 
 #: Classes: 0 is the end, then OWN single words, then by word ending.
-CLASSES, OWN = 96, 47
+CLASSES, OWN = 64, 31
 #: Buckets of features, rounds, tokens of a gradient step, and step size.
-BUCKETS, ROUNDS, STEP, RATE = 1 << 15, 2, 4096, 0.5
+BUCKETS, ROUNDS, STEP, RATE = 1 << 15, 2, 8192, 0.5
 TOP = 1 << 20
 #: Training tokens of a task and round, at least: a task's changes are as large as the weights.
-SHARE = 16_000_000
+SHARE = 4_000_000
 #: Tasks whose changes meet in one group of the tree, and feature rows in a block of weights.
 FAN, ROWS = 32, 1024
 _FEATURES = 4
@@ -151,20 +151,22 @@ def descend(weights: np.ndarray, bias: np.ndarray, seen: np.ndarray, features: n
         f, c = features[:, a : a + STEP], cls[a : a + STEP]
         z = weights[f[0]]
         for x in f[1:]:
-            z = z + weights[x]
+            z += weights[x]
         z += bias
         z -= z.max(1, keepdims=True)
         np.exp(z, out=z)
-        z /= z.sum(1, keepdims=True)
+        z *= 1 / z.sum(1, keepdims=True)
         z[np.arange(len(z)), c] -= 1
         flat = f.ravel()
         order = np.argsort(flat, kind="stable")
-        rows, at = np.unique(flat[order], return_index=True)
+        ranked = flat[order]
+        at = np.flatnonzero(np.concatenate(([True], ranked[1:] != ranked[:-1])))
+        rows, n = ranked[at], np.diff(np.append(at, len(flat)))
         g = np.add.reduceat(z[order % len(c)], at, axis=0)
-        n = np.diff(np.append(at, len(flat)))
         seen[rows] += n
-        weights[rows] -= (rate / np.sqrt(1 + seen[rows] * n))[:, None] * g
-        bias -= rate / math.sqrt(1 + a // STEP) * z.mean(0)
+        g *= (rate / np.sqrt(1 + seen[rows] * n)).astype(np.float32)[:, None]
+        weights[rows] -= g
+        bias -= np.float32(rate / math.sqrt(1 + a // STEP)) * z.mean(0)
 
 
 def _trained(vocabulary, start):
