@@ -6,7 +6,10 @@ at most), so the pairs grow with the lines and not with their square, and a late
 earlier one that keeps the line. A pair is aligned by patience diff: equal head and tail, then the
 longest increasing run of lines that are unique in both documents (the rare lines of the pair), then the
 stretches between these in turn. Blocks of aligned lines with MIN_WORDS words in all or more are deleted
-from the later document; the first holder of a line keeps it.
+from the later document. What such a diff leaves (passages that stand twice, in crossing order, or next to
+other lines) is matched with all blocks of the earlier document, so in the end a line is deleted just if it
+is in a block of consecutive lines, of enough words, that the earlier document holds anywhere. The first
+holder of a line keeps it.
 
 Only hashes of lines travel; a document's lines meet its pairs by joins that split skewed documents. The
 texts are joined once with what is to be deleted.
@@ -103,6 +106,68 @@ def aligned(a: list[int], b: list[int]) -> list[tuple[int, int]]:
     return sorted(out)
 
 
+def left_over(a: list[int], b: list[int], words: list[int], min_words: int, gone: set[int]) -> list[int]:
+    """Lines of b, but for those gone, in any block of consecutive lines that a holds too and that has enough words."""
+    held, open_ends = set(a), []
+    j = 0
+    while j < len(b):
+        k, total, more = j, 0, False
+        while k < len(b) and b[k] in held:
+            total, more, k = total + words[k], more or k not in gone, k + 1
+        if more and total >= min_words:
+            open_ends.append((j, k))
+        j = k + 1
+    if not open_ends:
+        return []
+    # a suffix automaton of a, less its lines that no open stretch of b has: these only part blocks
+    wanted = {x for j, k in open_ends for x in b[j:k]}
+    link, size, step = [-1], [0], [{}]
+    last, apart = 0, True
+    for x in a:
+        x = x if x in wanted else None
+        if x is None and apart:
+            continue
+        apart = x is None
+        now = len(link)
+        link.append(0)
+        size.append(size[last] + 1)
+        step.append({})
+        p = last
+        while p >= 0 and x not in step[p]:
+            step[p][x] = now
+            p = link[p]
+        if p >= 0:
+            q = step[p][x]
+            if size[p] + 1 == size[q]:
+                link[now] = q
+            else:
+                copy = len(link)
+                link.append(link[q])
+                size.append(size[p] + 1)
+                step.append(dict(step[q]))
+                while p >= 0 and step[p].get(x) == q:
+                    step[p][x] = copy
+                    p = link[p]
+                link[q] = link[now] = copy
+        last = now
+    out = []
+    for j, k in open_ends:
+        # the longest block of a that ends at each line of b; where it begins never goes back
+        at, begin, held_words, done = 0, j, 0, j
+        for i in range(j, k):
+            while at and b[i] not in step[at]:
+                at = link[at]
+                while i - begin > size[at]:
+                    held_words -= words[begin]
+                    begin += 1
+            at = step[at][b[i]]
+            held_words += words[i]
+            if held_words >= min_words:
+                out += (x for x in range(max(begin, done), i + 1) if x not in gone)
+                done = i + 1
+    return out
+
+
 def deleted(a: list[int], b: list[int], words: list[int], min_words: int) -> list[int]:
     """Lines of b, the later document, in common blocks that have enough words."""
     out, block, last = [], [], (-2, -2)
@@ -113,7 +178,7 @@ def deleted(a: list[int], b: list[int], words: list[int], min_words: int) -> lis
             block = []
         block.append(j)
         last = (i, j)
-    return out
+    return sorted(out + left_over(a, b, words, min_words, set(out)))
 
 
 def _compared(min_words: int):

@@ -82,6 +82,28 @@ def test_patience_alignment():
     assert linededup.aligned([5, 5, 7, 5], [5, 5, 7, 5]) == [(0, 0), (1, 1), (2, 2), (3, 3)]
 
 
+def test_every_common_block_is_deleted():
+    p, q, long = [1, 2, 3], [4, 5], [5] * 20
+    assert linededup.deleted([*p, 8, *p], [9, *p, 7], long, 5) == [1, 2, 3]
+    assert linededup.deleted([7, *p, 6], [9, *p, 8, *p, 11], long, 5) == [1, 2, 3, 5, 6, 7]
+    assert linededup.deleted([8, *p, 9, *q, 7], [10, *q, 11, *p, 12], long, 5) == [1, 2, 4, 5, 6]
+    r = random.Random(4)
+    for _ in range(2000):
+        a, b = ([r.randint(0, r.choice((2, 9))) for _ in range(r.randint(0, 12))] for _ in range(2))
+        words, least = [r.randint(0, 4) for _ in b], r.randint(1, 8)
+        blocks = {tuple(a[i:k]) for i in range(len(a)) for k in range(i + 1, len(a) + 1)}
+        want = {x for j in range(len(b)) for k in range(j + 1, len(b) + 1) if tuple(b[j:k]) in blocks and sum(words[j:k]) >= least for x in range(j, k)}
+        assert linededup.deleted(a, b, words, least) == sorted(want)
+
+
+def test_line_dedup_when_the_first_holder_has_it_twice(spark):
+    passage = "\n".join(f"line {k} of the passage that all hold" for k in range(3))
+    other = "\n".join(f"row {k} of another passage held by two" for k in range(2))
+    rows = [(0, f"{passage}\nfirst\n{passage}\nbetween\n{other}\nend")] + [(i, f"start {i}\n{other}\nmiddle {i}\n{passage}\nstop {i}" if i == 1 else f"start {i}\n{passage}\nstop {i}") for i in range(1, 40)]
+    got = {r["doc_id"]: r["text"] for r in linededup.without_common_blocks(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {0: rows[0][1], 1: "start 1\nmiddle 1\nstop 1"} | {i: f"start {i}\nstop {i}" for i in range(2, 40)}
+
+
 def test_line_dedup_keeps_first_holders(docs):
     got = linededup.without_common_blocks(docs).collect()
     assert len(got) == docs.count() and set(got[0].asDict()) == {*docs.columns, "n_lines", "n_deleted"}
