@@ -1,9 +1,11 @@
 """Line dedup by pairwise alignment: common blocks of lines go from the later document.
 
-Documents overlap if they share a line of at least MIN_WORDS words. Every such line proposes the pair of
-each later holder with the first holder (and with the one before, for a line that is rare: RARE holders
-at most), so the pairs grow with the lines and not with their square, and a later holder always meets an
-earlier one that keeps the line. A pair is aligned by patience diff: equal head and tail, then the
+Documents overlap if they share a run of consecutive lines that have MIN_WORDS words together. The shortest
+such runs from each line on and up to each line (a long line is one by itself) propose the pair of each
+later holder with the first holder (and with the one before, for a run that is rare: RARE holders at most),
+so the pairs grow with the lines and not with their square. Any line of a common block of enough words is in
+one of these runs within the block, so a later holder always meets an earlier one that shares the run,
+however short the lines are. A pair is aligned by patience diff: equal head and tail, then the
 longest increasing run of lines that are unique in both documents (the rare lines of the pair), then the
 stretches between these in turn. Blocks of aligned lines with MIN_WORDS words in all or more are deleted
 from the later document. What such a diff leaves (passages that stand twice, in crossing order, or next to
@@ -30,12 +32,32 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kbforge.llm.spans import Texts, by_bytes
+from kbforge.llm.spans import Texts, by_bytes, mix
 from kbforge.llm.tables import batch_rows, written
 
 MIN_WORDS, RARE = 5, 16
 #: Documents, or pairs of these, in an Arrow batch.
 _ROWS = 1000
+#: Base of the hashes of runs, and its inverse.
+_BASE = 0x9E3779B97F4A7C15
+_BACK = pow(_BASE, -1, 1 << 64)
+
+
+def _runs(h: np.ndarray, words: np.ndarray, first: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the shortest runs of lines with enough words from each line on and up to each line, and the first run of each text."""
+    n = len(h)
+    upto, at = np.concatenate(([0], np.cumsum(words))), np.arange(n)
+    text = np.repeat(np.arange(len(first) - 1), np.diff(first))
+    to = np.maximum(np.searchsorted(upto, upto[:-1] + min_words, "left"), at + 1)
+    since = np.minimum(np.searchsorted(upto, upto[1:] - min_words, "right") - 1, at)
+    on = to <= first[text + 1]
+    back = (since >= first[text]) & (to[since] != at + 1)
+    b, e = np.concatenate((at[on], since[back])), np.concatenate((to[on], at[back] + 1))
+    text = np.concatenate((text[on], text[back]))
+    power, inverse = (np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(n, x, np.uint64))), dtype=np.uint64) for x in (_BASE, _BACK))
+    sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(h * power[:n], dtype=np.uint64)))
+    runs = mix((sums[e] - sums[b]) * inverse[b] + (e - b).astype(np.uint64))
+    return runs[np.argsort(text, kind="stable")], np.concatenate(([0], np.cumsum(np.bincount(text, minlength=len(first) - 1))))
 
 
 def _lines(min_words: int):
@@ -49,10 +71,10 @@ def _lines(min_words: int):
             # from the first word to the last, so that white space at the ends doesn't count
             b = np.where(words > 0, wb[np.minimum(low, max(0, len(wb) - 1))] if len(wb) else begin, begin)
             e = np.where(words > 0, we[np.maximum(high - 1, 0)] if len(we) else begin, begin)
-            h = t.hashes(b, e).view(np.int64)
-            at = pa.array(first.astype(np.int32))
-            lists = [pa.ListArray.from_arrays(at, pa.array(x)) for x in (h, words.astype(np.int32))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *lists], names=["doc", "tag", "lines", "words"])
+            h = t.hashes(b, e)
+            runs, per = _runs(h, words, first, min_words)
+            lists = [pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(x)) for at, x in ((first, h.view(np.int64)), (first, words.astype(np.int32)), (per, runs.view(np.int64)))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *lists], names=["doc", "tag", "lines", "words", "runs"])
 
     return run
 
@@ -200,8 +222,8 @@ def marked(docs: DataFrame, min_words: int = MIN_WORDS, rare: int = RARE) -> Dat
     doc, tag = _order(docs)
     rows = docs.where(F.col("text").isNotNull()).select(doc.alias("doc"), tag.alias("tag"), F.col("text").cast("string").alias("text"))
     with batch_rows(docs.sparkSession, _ROWS):
-        told = written(rows.mapInArrow(_lines(min_words), "doc long, tag long, lines array<long>, words array<int>"))
-    each = told.select("doc", "tag", F.explode(F.arrays_zip("lines", "words")).alias("x")).where(F.col("x.words") >= min_words).select(F.struct("doc", "tag").alias("d"), F.col("x.lines").alias("h"))
+        told = written(rows.mapInArrow(_lines(min_words), "doc long, tag long, lines array<long>, words array<int>, runs array<long>"))
+    each = told.select(F.struct("doc", "tag").alias("d"), F.explode("runs").alias("h"))
     holders = each.groupBy("h", "d").agg(F.count(F.lit(1)).alias("k")).select("h", "d")
     first = holders.groupBy("h").agg(F.min("d").alias("first"), F.max("d").alias("last"), F.count(F.lit(1)).alias("n")).where("first < last")
     shared = written(holders.join(first, "h").select("h", "d", "first", "n"))

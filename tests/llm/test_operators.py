@@ -104,6 +104,22 @@ def test_line_dedup_when_the_first_holder_has_it_twice(spark):
     assert got == {0: rows[0][1], 1: "start 1\nmiddle 1\nstop 1"} | {i: f"start {i}\nstop {i}" for i in range(2, 40)}
 
 
+def test_line_dedup_finds_blocks_of_short_lines(spark):
+    r = random.Random(6)
+    lines = ["", "a", "b c", "d e f", "g h i j", "k l m n o p"]
+    verse = "\n".join(f"verse {k} here" for k in range(20))
+    texts = [f"{i}\n{verse}\nend {i}" for i in range(3)] + [None, ""] + ["\n".join(r.choice(lines) for _ in range(r.randint(1, 9))) for _ in range(120)]
+    got = {x["doc_id"]: x["text"] for x in linededup.without_common_blocks(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)).collect()}
+    seen, want = set(), {}
+    for i, t in enumerate(texts):
+        own = (t or "").split("\n")
+        blocks = [(j, k) for j in range(len(own)) for k in range(j + 1, len(own) + 1) if len(WORD.findall("\n".join(own[j:k]))) >= 5]
+        gone = {x for j, k in blocks if tuple(own[j:k]) in seen for x in range(j, k)}
+        want[i] = None if t is None else "\n".join(x for j, x in enumerate(own) if j not in gone)
+        seen |= {tuple(own[j:k]) for j, k in blocks}
+    assert got == want and got[1] == "1\nend 1"
+
+
 def test_line_dedup_keeps_first_holders(docs):
     got = linededup.without_common_blocks(docs).collect()
     assert len(got) == docs.count() and set(got[0].asDict()) == {*docs.columns, "n_lines", "n_deleted"}
