@@ -162,18 +162,43 @@ def primary_lineage(tree: DataFrame, root: str) -> DataFrame:
     return now.where(F.col("top") == root).select("node", F.array_join("path", " > ").alias("path"), (F.size("path") - 1).cast("long").alias("depth"))
 
 
-def all_lineages(dag: DataFrame, tree: DataFrame, root: str, leaves: DataFrame, max_depth: int = 8) -> DataFrame:
-    """node, path, is_primary: all root paths of the leaves, up to a depth."""
+def _flagged(dag: DataFrame, tree: DataFrame) -> DataFrame:
+    """The edges of the DAG, with prime: whether they are in the tree."""
     t = tree.select(F.col("child").alias("dst"), F.col("parent").alias("src"), F.lit(True).alias("prime"))
-    e = cut(dag.select("src", "dst").join(t, ["src", "dst"], "left").select("src", "dst", F.coalesce("prime", F.lit(False)).alias("prime")))
+    return cut(dag.select("src", "dst").join(t, ["src", "dst"], "left").select("src", "dst", F.coalesce("prime", F.lit(False)).alias("prime")))
+
+
+def all_lineages(dag: DataFrame, tree: DataFrame, root: str, leaves: DataFrame, max_depth: int | None = None) -> DataFrame:
+    """node, path, is_primary: all root paths of the leaves, however long. An open path after max_depth edges, if given, or a cycle is an error."""
+    e = _flagged(dag, tree)
     now = leaves.select("node", F.col("node").alias("top"), F.array("node").alias("path"), F.lit(True).alias("is_primary"))
-    done = None
-    for _ in range(max_depth):
-        now = now.join(e, F.col("top") == F.col("dst")).select("node", F.col("src").alias("top"), F.array_append("path", F.col("src")).alias("path"), (F.col("is_primary") & F.col("prime")).alias("is_primary"))
-        now = cut(now)
+    done, depth = None, 0
+    longer = F.when(F.array_contains("path", F.col("src")), F.raise_error(F.concat(F.lit("cycle of lineages at "), F.col("src"))).cast("array<string>")).otherwise(F.array_append("path", F.col("src")))
+    while True:
+        now = now.join(e, F.col("top") == F.col("dst")).select("node", F.col("src").alias("top"), longer.alias("path"), (F.col("is_primary") & F.col("prime")).alias("is_primary"))
+        now, depth = cut(now), depth + 1
         ended = now.where(F.col("top") == root)
         done = ended if done is None else done.unionByName(ended)
         now = now.where(F.col("top") != root)
         if now.isEmpty():
             break
+        if depth == max_depth:
+            raise ValueError(f"lineages of more than {max_depth} edges")
     return done.select("node", F.array_join("path", " > ").alias("path"), "is_primary")
+
+
+def lineage_counts(dag: DataFrame, tree: DataFrame, root: str, leaves: DataFrame) -> DataFrame:
+    """node, is_primary, lineages: how many root paths a leaf has, counted from the root down by their length; no path is built."""
+    e = _flagged(dag, tree)
+    most = e.select("dst").distinct().count()
+    now = e.sparkSession.createDataFrame([(root, True, 1)], "node string, is_primary boolean, lineages long")
+    done, depth = None, 0
+    while True:
+        step = now.join(e, F.col("node") == F.col("src")).select(F.col("dst").alias("node"), (F.col("is_primary") & F.col("prime")).alias("is_primary"), "lineages")
+        now, depth = cut(step.groupBy("node", "is_primary").agg(F.sum("lineages").alias("lineages"))), depth + 1
+        done = now if done is None else done.unionByName(now)
+        if now.isEmpty():
+            break
+        if depth > most:
+            raise ValueError("cycle of lineages")
+    return done.join(leaves.select("node").distinct(), "node", "left_semi").groupBy("node", "is_primary").agg(F.sum("lineages").alias("lineages"))

@@ -265,7 +265,7 @@ def q_all_lineages(spark, d):
 def q_lineages_by_designation(spark, d):
     b = built(spark, d)
     leaves = b.dag.where(F.startswith("dst", F.lit("a:part:"))).select(F.col("dst").alias("node")).distinct()
-    return graphs.all_lineages(b.dag, b.tree, ROOT, leaves).groupBy("is_primary").agg(F.count(F.lit(1)).alias("lineages"), F.count_distinct("node").alias("nodes"))
+    return graphs.lineage_counts(b.dag, b.tree, ROOT, leaves).groupBy("is_primary").agg(F.sum("lineages").alias("lineages"), F.count_distinct("node").alias("nodes"))
 
 
 _ANCESTORS = f"WITH RECURSIVE {_NAMING}, anc(node, ancestor, dist) AS (SELECT child, parent, 1 FROM up UNION ALL SELECT anc.node, up.parent, dist + 1 FROM anc JOIN up ON up.child = anc.ancestor), least_dist AS (SELECT node, ancestor, min(dist)::INTEGER AS dist FROM anc GROUP BY 1, 2)"

@@ -126,6 +126,18 @@ def test_two_lineages_one_primary(spark):
     assert ("p", "p > method > r", 2) in {tuple(r) for r in graphs.primary_lineage(tree, "r").collect()}
 
 
+def test_lineages_of_any_length(spark):
+    edges = [("r", "n0"), *((f"n{i}", f"n{i + 1}") for i in range(11)), ("n0", "n2"), ("n3", "n7"), ("r", "q")]
+    dag = spark.createDataFrame(edges, "src string, dst string")
+    tree = spark.createDataFrame([(b, a) for a, b in edges if (a, b) not in {("n0", "n2"), ("n3", "n7")}], "child string, parent string")
+    leaves = spark.createDataFrame([("n11",), ("q",)], "node string")
+    got = [tuple(r) for r in graphs.all_lineages(dag, tree, "r", leaves).collect()]
+    assert sorted((n, p.count(">"), x) for n, p, x in got) == [("n11", 8, False), ("n11", 9, False), ("n11", 11, False), ("n11", 12, True), ("q", 1, True)]
+    assert {tuple(r) for r in graphs.lineage_counts(dag, tree, "r", leaves).collect()} == {("n11", True, 1), ("n11", False, 3), ("q", True, 1)}
+    with pytest.raises(ValueError):
+        graphs.all_lineages(dag, tree, "r", leaves, 8)
+
+
 def test_scalar_weights_can_differ(spark):
     e = frame(spark, {("r", "a"): (1, 9), ("r", "b"): (1, 0), ("a", "b"): (1, 5)})
     parent = lambda t: {r["child"]: r["parent"] for r in t.collect()}
