@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -46,10 +45,10 @@ def drop(df: DataFrame) -> None:
             path.getFileSystem(conf).delete(path, True)
 
 
-def release(spark: SparkSession) -> None:
-    """Lets Spark's cleaner delete the shuffle files of plans that nothing refers to any more, before the next large stage."""
-    gc.collect()
-    spark._jvm.System.gc()
+def settled(df: DataFrame) -> DataFrame:
+    """The rows, in an order that no repeated task changes: as they are from a scan of files, else written first."""
+    level = df._jdf.queryExecution().toRdd().outputDeterministicLevel().toString()
+    return df if level == "DETERMINATE" else written(df)
 
 
 def word_count(text):

@@ -501,7 +501,44 @@ def test_keys_meet_whenever_sets_link():
         for num, den in ((90, 100), (80, 100)):
             both, every = len(np.intersect1d(x, y)), len(np.union1d(x, y))
             if both < every and den * both >= num * every:
-                assert np.intersect1d(nearsets.keys_of(x, edges, num, den), nearsets.keys_of(y, edges, num, den)).size
+                met = [len(np.intersect1d(p, q)) > spare for spare, p in nearsets.keys_of(x, edges, num, den) for _, q in nearsets.keys_of(y, edges, num, den)]
+                assert any(met)
+
+
+def test_ranges_and_planes_of_keys():
+    r = np.random.default_rng(5)
+    keys = np.sort(r.integers(0, 2**48, 300).astype(np.uint64))
+    assert (nearsets._unplaned(nearsets._planes(keys)) == keys).all()
+    held = [(i, 0, np.unique(np.concatenate((keys[i : i + 60], keys[:2])) << np.uint64(16))) for i in range(200)]
+    rows = nearsets._chunk(held, 7, 50).to_pylist()
+    got = collections.Counter()
+    for x in rows:
+        if x["to"] >= 0 and x["key"] is None:
+            own = nearsets._unplaned(x["keys"])
+            assert all(int(k) * 50 >> 48 == x["to"] for k in own)
+            got.update(zip(own.tolist(), np.frombuffer(x["owners"], "<u2").tolist(), strict=True))
+        elif x["to"] < 0 and x["key"] is not None:
+            got.update((x["key"], int(o)) for o in np.frombuffer(x["owners"], "<u2"))
+    assert got == collections.Counter((int(k) >> 16, i) for i, _, ks in held for k in ks)
+    assert any(x["key"] is not None for x in rows)
+
+
+def test_popular_keys_and_families(spark, monkeypatch):
+    """A family of near copies in many blocks, a passage that all share, and a set without id that joins two others."""
+    monkeypatch.setattr(nearsets, "BLOCK_TOKENS", 900)
+    monkeypatch.setattr(nearsets, "POPULAR", 4)
+    r = random.Random(4)
+    word = lambda: f"w{r.randint(0, 10**6)}"
+    shared, family = [word() for _ in range(30)], [word() for _ in range(120)]
+    rows = [(i, " ".join([*family[: i % 120], word(), *family[i % 120 + 1 :]])) for i in range(60)]
+    rows += [(100 + i, " ".join([*shared, *(word() for _ in range(90))])) for i in range(60)]
+    bridge = [word() for _ in range(100)]
+    rows += [(300, " ".join([word() for _ in range(4)] + bridge[4:])), (None, " ".join(bridge)), (301, " ".join(bridge[:-4] + [word() for _ in range(4)]))]
+    rows += [(400, "one text of this id with words enough"), (400, "and quite another text of the same id here")]
+    got = collections.Counter((x["doc_id"], x["n_shingles"], x["component_id"]) for x in nearsets.joined(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), 3, 90, 100).collect())
+    sets = sets_by_hand(rows, 3)
+    assert got == collections.Counter((i, len(s), c) for (i, s), c in zip(sets, components_by_hand(sets, 90, 100), strict=True))
+    assert got[301, 98, 300] == 1 and sum(n for (_, _, c), n in got.items() if c == 0) == 60
 
 
 def test_star_contraction(spark):
