@@ -16,7 +16,7 @@ of their keys), in blocks of bounded size; a group of several blocks puts one of
 All pairs within a block are counted, so a family of near copies is one component after work that grows with its size.
 Then blocks of different components that share a key are compared: each block's token union is stored as bits, bits of the other
 block's union bound the overlap of each set with it, a set opens the other block only if the bound reaches the threshold, and
-only sets that open a block travel there to be counted exactly. Each step yields spanning forests of links, never all
+only sets that open a block travel there to be counted exactly. Each step yields stars of links, never all
 pairs; components come from alternating star contractions.
 
 Defined cases: null or empty texts, or such of white space, have an empty set, link with nothing and are
@@ -45,6 +45,8 @@ BLOCK_TOKENS, BROADCAST_ROWS = 200_000, 1_000_000
 SPARE = 4
 #: Keys and owners (set and size class) of a chunk, holders in a chunk that make a key popular, tokens of a range, and ranges.
 CHUNK, OWNERS, POPULAR, RANGE_TOKENS, RANGES = 2_000_000, 65_000, 32, 2_000_000, (32, 1 << 16)
+#: Nodes that a task contracts at a time.
+EDGES = 1_000_000
 _RATIO = 1.5
 #: Documents, and blocks or pairs of blocks, in an Arrow batch.
 _ROWS, _PAIRS = 1000, 8
@@ -259,7 +261,7 @@ def _per_set(flags: np.ndarray, at: np.ndarray) -> np.ndarray:
 
 
 def links(left: list[np.ndarray], right: list[np.ndarray], same: bool, num: int, den: int) -> list[tuple[int, int]]:
-    """A spanning forest of the links between two groups of sets (or within one): places, right ones behind left ones.
+    """The links between two groups of sets (or within one) as stars: each linked set with the first of those that it reaches. Places, right ones behind left ones.
 
     Overlaps of one set with all of the right are counted from the lists of the sets that hold each token. A set that is
     already joined with all others is passed over, so near copies of one set cost one count of these."""
@@ -269,7 +271,6 @@ def links(left: list[np.ndarray], right: list[np.ndarray], same: bool, num: int,
     at = np.concatenate(([0], np.cumsum(np.bincount(inverse, minlength=len(tokens)))))
     offset = 0 if same else len(left)
     label = np.arange(offset + len(right))
-    out: list[tuple[int, int]] = []
     for i, own in enumerate(left):
         apart = label[offset:] != label[i]
         if not apart.any():
@@ -280,10 +281,10 @@ def links(left: list[np.ndarray], right: list[np.ndarray], same: bool, num: int,
         which = np.repeat(at[place] - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum()) if len(n) else np.zeros(0, np.int64)
         over = np.bincount(holders[which], minlength=len(right))
         for j in np.flatnonzero(apart & (den * over >= num * (len(own) + sizes - over))) + offset:
-            if label[j] != label[i]:
-                label[label == label[j]] = label[i]
-                out.append((i, int(j)))
-    return out
+            low, high = sorted((label[i], label[j]))
+            if low != high:
+                label[label == high] = low
+    return [(int(label[j]), int(j)) for j in np.flatnonzero(label != np.arange(len(label)))]
 
 
 def _split(tokens: bytes, sizes: bytes) -> list[np.ndarray]:
@@ -291,7 +292,7 @@ def _split(tokens: bytes, sizes: bytes) -> list[np.ndarray]:
 
 
 def _within(num: int, den: int):
-    """A forest of the links within each block."""
+    """The links within each block."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -342,7 +343,7 @@ def _opened(num: int, den: int):
 
 
 def _compared(num: int, den: int):
-    """A forest of the links between the sets of a block and those that opened it."""
+    """The links between the sets of a block and those that opened it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -369,12 +370,38 @@ def _blocked(table: pa.Table) -> pa.Table:
     return pa.table([pa.array([v], t) for v, t in zip(values, (pa.int64(), pa.binary(), pa.binary(), pa.binary()), strict=True)], names=["block", "nodes", "sizes", "tokens"])
 
 
+def _contracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The links of a task, EDGES at a time, as stars: u, v (the least that u reaches over these)."""
+    up: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while (y := up.setdefault(x, x)) != x:
+            up[x] = x = up[y]
+        return x
+
+    def stars() -> pa.RecordBatch:
+        out = [(x, r) for x in up if (r := root(x)) != x]
+        return pa.RecordBatch.from_arrays([_long([x for x, _ in out]), _long([r for _, r in out])], names=["u", "v"])
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            x, y = root(a), root(b)
+            if x != y:
+                up[max(x, y)] = min(x, y)
+        if len(up) >= EDGES:
+            yield stars()
+            up.clear()
+    if up:
+        yield stars()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node and component (the smallest node that it reaches) for every node of the links a, b.
 
-    Alternating large and small stars; the links of a round are a written table, the largest stars are
-    handled by joins with a minimum for each node, and the driver sees a count and a checksum."""
-    now = written(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+    Alternating large and small stars; the links of a round are a written table, which each task first contracts on its own;
+    the largest stars are handled by joins with a minimum for each node, and the driver sees a count and a checksum."""
+    star = "u long, v long"
+    now = written(edges.where("a <> b").mapInArrow(_contracted, star))
     mark = None
     while True:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -383,9 +410,11 @@ def components(edges: DataFrame) -> DataFrame:
         large = written(large)
         small_low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(small_low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small_low.select("u", F.col("m").alias("v"))).distinct()
-        before, now = now, written(small)
-        drop(before)
-        drop(large)
+        # a scan of the written links has few tasks if there are few links, so that these meet
+        small = written(small)
+        before, now = now, written(small.mapInArrow(_contracted, star))
+        for x in (before, large, small):
+            drop(x)
         got = now.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if (got["n"], got["h"]) == mark:
             return now.select(F.col("u").alias("node"), F.col("v").alias("component"))
