@@ -9,27 +9,33 @@ ones meet again in the next level of a tree, until each source has one at most,
 Longer documents trade first, so that the last one is mostly short; a source misses its target by at
 most half of its last document.
 
+Draws and groups follow from a document's id and text (and its number among equal rows), so rows without id spread over
+the groups like others, and reruns agree whatever the layout.
+
 Defined cases: a null text has size 0 and is never taken; a null source is a source, the last one; rows
 that repeat are documents of their own that are decided one by one; an empty table gives an empty one.
-Only doc_id, text and source are read, and other columns pass by name untouched in `mixed`.
+Only doc_id, text and source are read; other columns pass by name untouched in `mixed`, whose own names begin with two
+underscores.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window
 
 from kbforge.llm.tables import word_count, written
 
 #: Weights of the sources in order of their code points, repeated.
 WEIGHTS = (3.0, 1.0, 2.0)
 SHARE, MOST = 1.5, 2.0
-#: Documents of a group of the first level, and groups of a level that meet in one of the next.
-GROUP, ARITY = 64, 64
+#: Documents of a group of the first level, groups of a level that meet in one of the next, and groups of a task.
+GROUP, ARITY, CELLS = 64, 64, 256
 _EPS = 1e-9
 
 
@@ -83,12 +89,31 @@ def round_group(size: np.ndarray, p: np.ndarray, tag: np.ndarray, salt: int, las
 
 
 def _level(salt: int, last: bool):
-    def decide(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["size", "tag", "doc_id"], ascending=[False, True, True], kind="stable", ignore_index=True)
-        rows["p"] = round_group(rows["size"].to_numpy(), rows["p"].to_numpy(), rows["tag"].to_numpy(), salt, last)
-        return rows
-
-    return decide
+    """Decides each group of a partition that is sorted by group; a group may begin in one batch and end in a later one."""
+
+    def decided(rows: pa.Table) -> pa.RecordBatch:
+        p = round_group(rows["size"].to_numpy(), rows["p"].to_numpy(), rows["tag"].to_numpy(), salt, last)
+        return rows.set_column(rows.schema.get_field_index("p"), "p", pa.array(p)).combine_chunks().to_batches()[0]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        open_: list[pa.RecordBatch] = []
+        now: tuple[int, int] | None = None
+        for batch in batches:
+            at, cell = batch.column("at").to_numpy(), batch.column("cell").to_numpy()
+            cuts = np.flatnonzero((at[1:] != at[:-1]) | (cell[1:] != cell[:-1])) + 1
+            for a, b in zip([0, *cuts], [*cuts, len(at)], strict=True):
+                if a == b:
+                    continue
+                own = (int(at[a]), int(cell[a]))
+                if own != now and open_:
+                    yield decided(pa.Table.from_batches(open_))
+                    open_ = []
+                now = own
+                open_.append(batch.slice(a, b - a))
+        if open_:
+            yield decided(pa.Table.from_batches(open_))
+
+    return run
 
 
 def plan(docs: DataFrame, share: float = SHARE, most: float = MOST, weights: tuple[float, ...] = WEIGHTS, seed: int = 7) -> DataFrame:
@@ -96,8 +121,10 @@ def plan(docs: DataFrame, share: float = SHARE, most: float = MOST, weights: tup
 
     The totals of the sources come to the driver; their number is that of distinct sources, not of documents."""
     spark = docs.sparkSession
-    sized = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size")))
-    totals = sorted(sized.groupBy("source").agg(F.sum("size").alias("words"), F.count(F.lit(1)).alias("docs")).collect(), key=lambda r: (r["source"] is None, (r["source"] or "").encode("utf-32-be")))
+    key = [F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"), F.xxhash64("text").alias("mark")]
+    # equal rows are one with a count until they are dealt: so the k-th of them is the same in every run
+    sized = written(docs.select(*key).groupBy("doc_id", "source", "size", "mark").agg(F.count(F.lit(1)).alias("rows")))
+    totals = sorted(sized.groupBy("source").agg(F.sum(F.col("size") * F.col("rows")).alias("words"), F.sum("rows").alias("docs")).collect(), key=lambda r: (r["source"] is None, (r["source"] or "").encode("utf-32-be")))
     wanted = targets([r["words"] for r in totals], share, most, weights)
     n_docs = sum(r["docs"] for r in totals)
     schema = "at int, source string, source_size long, target double, base int, frac double"
@@ -110,16 +137,18 @@ def plan(docs: DataFrame, share: float = SHARE, most: float = MOST, weights: tup
     rates = spark.createDataFrame(made, schema)
     rated = sized.join(F.broadcast(rates), sized["source"].eqNullSafe(rates["source"])).drop(rates["source"])
     buckets = max(1, math.ceil(n_docs / GROUP))
-    rows = rated.select("at", "doc_id", "size", F.when(F.col("size") > 0, F.col("frac")).otherwise(0.0).alias("p"), F.xxhash64("doc_id", "at", F.lit(seed)).alias("tag"))
+    rated = rated.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), F.col("rows"))))
+    rows = rated.select("at", "doc_id", "mark", "size", F.when(F.col("size") > 0, F.col("frac")).otherwise(0.0).alias("p"), F.xxhash64("doc_id", "mark", "k", "at", F.lit(seed)).alias("tag"))
     # whole rates need no rounding
     todo = rows.where("p > 0")
-    out_schema = "at int, doc_id long, size long, p double, tag long, cell long"
+    out_schema = "at int, doc_id long, mark long, size long, p double, tag long, cell long"
     parts: list[DataFrame] = []
     level = 0
     while True:
-        todo = todo.select("at", "doc_id", "size", "p", "tag", F.pmod(F.xxhash64("tag", F.lit(seed + 1)) if level == 0 else F.xxhash64("cell"), F.lit(buckets)).alias("cell"))
+        todo = todo.select("at", "doc_id", "mark", "size", "p", "tag", F.pmod(F.xxhash64("tag", F.lit(seed + 1)) if level == 0 else F.xxhash64("cell"), F.lit(buckets)).alias("cell"))
         last = buckets == 1
-        decided = written(todo.groupBy("at", "cell").applyInPandas(_level(seed + level, last), out_schema))
+        dealt = todo.repartition(max(1, buckets // CELLS), "at", "cell").sortWithinPartitions("at", "cell", F.desc("size"), "tag", "doc_id", "mark")
+        decided = written(dealt.mapInArrow(_level(seed + level, last), out_schema))
         parts.append(decided.where("p <= 0 or p >= 1"))
         if last:
             break
@@ -127,19 +156,28 @@ def plan(docs: DataFrame, share: float = SHARE, most: float = MOST, weights: tup
     chosen = parts[0]
     for x in parts[1:]:
         chosen = chosen.unionByName(x)
-    fixed = rows.where("p <= 0").select("at", "doc_id", "size", "p")
-    every = chosen.select("at", "doc_id", "size", "p").unionByName(fixed)
+    fixed = rows.where("p <= 0").select("at", "doc_id", "mark", "size", "p")
+    every = chosen.select("at", "doc_id", "mark", "size", "p").unionByName(fixed)
     r = F.broadcast(rates)
-    return every.join(r, "at").select("doc_id", "source", "size", "source_size", "target", (F.when(F.col("size") > 0, F.col("base") + F.round("p").cast("int")).otherwise(0)).alias("copies"))
+    return every.join(r, "at").select("doc_id", "source", "mark", "size", "source_size", "target", (F.when(F.col("size") > 0, F.col("base") + F.round("p").cast("int")).otherwise(0)).alias("copies"))
 
 
 def mixed(docs: DataFrame, share: float = SHARE, most: float = MOST, weights: tuple[float, ...] = WEIGHTS, seed: int = 7) -> DataFrame:
-    """docs with each row as often as the mix takes it. Rows that share id, source and size pool their copies."""
-    copies = plan(docs, share, most, weights, seed).where("copies > 0")
-    # rows of one key are dealt the key's copies in turn
-    per = copies.groupBy("doc_id", "source", "size").agg(F.sum("copies").cast("long").alias("__copies"), F.count(F.lit(1)).alias("__rows"))
-    left = docs.withColumn("__size", word_count(F.col("text")))
-    joined = left.join(per, left["doc_id"].eqNullSafe(per["doc_id"]) & left["source"].eqNullSafe(per["source"]) & (left["__size"] == per["size"]))
-    # equal keys are repeats of one document: each repeat takes the mean, rounded up for the first ones by a hash of the text
-    share_of = F.expr("cast(ceil(__copies / __rows) as int)")
-    return joined.select(*[docs[c] for c in docs.columns], share_of.alias("__n")).select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("__n"))).alias("__k")).drop("__k")
+    """docs with each row as often as the mix takes it. Rows that share id, source and text share their copies, the first ones
+    one more where these don't go up evenly."""
+    copies = plan(docs, share, most, weights, seed)
+    per = written(copies.groupBy("doc_id", "source", "mark").agg(F.sum("copies").cast("long").alias("__copies"), F.count(F.lit(1)).alias("__rows")).where("__copies > 0"))
+    same = lambda a, b: a["doc_id"].eqNullSafe(b["doc_id"]) & a["source"].eqNullSafe(b["source"]) & (a["__mark"] == b["mark"])
+    left = docs.withColumns({"__mark": F.xxhash64("text"), "__part": F.spark_partition_id()})
+    joined = left.join(per, same(left, per)).select(*[left[c] for c in docs.columns], "__mark", "__part", "__copies", "__rows")
+    even = joined.where("__copies % __rows = 0").select(*docs.columns, (F.col("__copies") / F.col("__rows")).cast("int").alias("__n"))
+    # the others are numbered within their key, by parts of the table, so that no task holds all rows of a key
+    uneven = written(joined.where("__copies % __rows <> 0"))
+    key = ["doc_id", "source", "__mark"]
+    in_order = Window.partitionBy(*key).orderBy("__part")
+    before = uneven.groupBy(*key, "__part").agg(F.count(F.lit(1)).alias("__c")).withColumn("__before", F.sum("__c").over(in_order) - F.col("__c")).withColumnsRenamed({c: f"__k_{c}" for c in [*key, "__part"]})
+    met = uneven["doc_id"].eqNullSafe(before["__k_doc_id"]) & uneven["source"].eqNullSafe(before["__k_source"]) & (uneven["__mark"] == before["__k___mark"]) & (uneven["__part"] == before["__k___part"])
+    at = F.row_number().over(Window.partitionBy(*key, "__part").orderBy(F.lit(0))) + F.col("__before")
+    numbered = uneven.join(before, met).withColumn("__at", at)
+    more = numbered.select(*docs.columns, (F.floor(F.col("__copies") / F.col("__rows")) + (F.col("__at") <= F.col("__copies") % F.col("__rows")).cast("int")).cast("int").alias("__n")).where("__n > 0")
+    return even.unionByName(more).select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("__n"))).alias("__k")).drop("__k")
