@@ -1,159 +1,210 @@
 """Exact top-k inner products by norm-bucketed retrieval.
 
-Vectors are dealt to buckets by length, longest first. The longest bucket gives every query a first
-threshold: the k-th best score so far. For each later bucket the threshold over (query length x longest
-length of the bucket) is the cosine that a vector of the bucket needs; above 1 the whole bucket is passed
-over. Within a bucket a high needed cosine makes coordinate pruning pay (the unit vectors must lie in a
-narrow range at the query's largest coordinates), a low one only length pruning (a vector must be long
-enough). What is left is verified by its integer product. Buckets and queries are blocks of bounded
-size, and a query keeps k rows for each bucket at most, so no task holds more than two blocks.
-
-Defined cases: a vector that is null or holds a null or a value that isn't finite takes no part, nor does
-one whose length differs from that of most (the table's first by count); rows that repeat an id are
-candidates each, none of them for a query of that id; an empty table gives none.
+Vectors are dealt to ranges of length, longest first, and a range to buckets of bounded size. The bucket of the longest vectors
+gives every query a first threshold: the k-th best score so far. The threshold over (query length x longest length of
+a bucket) is the cosine that a vector of the bucket needs; above 1 no vector of the bucket can enter, and a block of queries of
+which none can gain doesn't meet the bucket at all. Buckets are looked at in waves, each WAVE times as many as all before, and
+every wave raises the thresholds for the next.
+
+Within a bucket each query chooses by its needed cosine: a high one makes coordinate pruning pay (the unit vectors must lie in a
+narrow range at the query's largest coordinates), a low one only length pruning (a vector must be long enough, and the
+bucket is in order of length). Only what is left is verified by its integer product: coordinate pruning gathers the
+survivors, and queries with length pruning of about the same reach share one product over the head of the bucket.
+Buckets and queries are blocks of bounded size, and a query keeps k rows of each wave at most, so no task holds more than two blocks.
+
+Defined cases: a vector that is null or holds a null or a value that isn't finite takes no part, nor does one without id; one
+that is shorter than another counts as padded with zeros; rows that repeat an id are candidates each, none of them for a query of
+that id, and a query that repeats is answered once; other columns are not read; an empty table gives none.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
-from kbforge.llm.tables import written
+from kbforge.llm.tables import batch_rows, written
 
-#: Vectors in a bucket and queries in a block.
-BUCKET, BLOCK = 8192, 1024
-#: Needed cosines from here on are pruned by coordinates, below by length; coordinates looked at.
-COSINE, FOCUS = 0.6, 4
+#: Vectors in a bucket and queries in a block, and how many times as many buckets a wave has as all before.
+BUCKET, BLOCK, WAVE = 8192, 1024, 8
+#: Needed cosines from here on are pruned by coordinates, below by length; coordinates looked at; queries of one product.
+COSINE, FOCUS, TOGETHER = 0.6, 4, 64
+_NONE = -(2**62)
 
 
-def _matrix(cells: pd.Series) -> np.ndarray:
-    return np.array([np.frombuffer(x, "<i8") for x in cells], dtype=np.int64)
+def _kept(score: np.ndarray, ids: np.ndarray, floor: int, own: int, k: int) -> np.ndarray:
+    """Places of the k best scores that reach the floor, but for the query's own id: by falling score, then id."""
+    at = np.flatnonzero((score >= floor) & (ids != own))
+    if len(at) > k:
+        least = np.partition(score[at], len(at) - k)[len(at) - k]
+        at = at[score[at] >= least]
+    return at[np.lexsort((ids[at], -score[at]))[:k]]
 
 
-def best(q: np.ndarray, q_id: np.ndarray, v: np.ndarray, v_id: np.ndarray, floor: np.ndarray, k: int) -> list[tuple[int, int, int]]:
+def best(q: np.ndarray, q_id: np.ndarray, v: np.ndarray, v_id: np.ndarray, floor: np.ndarray, k: int, seen: list[int] | None = None) -> list[tuple[int, int, int]]:
     """(row of q, id, score) of the k best of v for each query whose score reaches the query's floor.
 
-    v is in falling order of length. A floor is a score that k vectors elsewhere are known to reach."""
+    v is in falling order of length. A floor is a score that k vectors elsewhere are known to reach. seen gathers how many
+    products were made."""
     out: list[tuple[int, int, int]] = []
-    v_len = np.sqrt((v.astype(float) ** 2).sum(1))
-    q_len = np.sqrt((q.astype(float) ** 2).sum(1))
-    unit = v / np.maximum(v_len, 1e-300)[:, None]
-    exact = float(np.abs(v).max(initial=0)) * float(np.abs(q).max(initial=0)) * v.shape[1] < 2**52
-    products = (q.astype(float) @ v.T.astype(float)) if exact else None
+    dim = min(q.shape[1], v.shape[1])
+    v_len, q_len = (np.sqrt((x.astype(float) ** 2).sum(1)) for x in (v, q))
+    unit: np.ndarray | None = None
+    # sums of whole numbers below 2^53 are exact in floating point, which is faster
+    exact = float(np.abs(v).max(initial=0)) * float(np.abs(q).max(initial=0)) * dim < 2**52
+    a, b = (q[:, :dim].astype(float), v[:, :dim].astype(float)) if exact else (q[:, :dim], v[:, :dim])
+    by_length: list[tuple[int, int]] = []
     for i in range(len(q)):
-        need = floor[i] / (q_len[i] * v_len[0]) if q_len[i] and len(v) and v_len[0] else (-math.inf if floor[i] <= 0 else math.inf)
+        if q_len[i] and len(v) and v_len[0]:
+            need = floor[i] / (q_len[i] * v_len[0])
+        else:
+            need = -math.inf if floor[i] <= 0 else math.inf
         if need > 1 + 1e-9:
             continue
-        if need <= 0:
-            at = np.arange(len(v))
-        elif need >= COSINE:
-            at = np.arange(len(v))
-            u = q[i] / q_len[i]
-            for f in np.argsort(-np.abs(u))[:FOCUS]:
-                # with cosine c to u, coordinate f of the unit vector lies within u_f c +- sqrt((1-u_f^2)(1-c^2)), c from need to 1
-                slack = math.sqrt(max(0.0, (1 - u[f] ** 2) * (1 - need**2))) + 1e-9
-                low, high = min(u[f] * need, u[f]) - slack, max(u[f] * need, u[f]) + slack
-                at = at[(unit[at, f] >= low) & (unit[at, f] <= high)]
-        else:
-            at = np.arange(int(np.searchsorted(-v_len, -(floor[i] / q_len[i]) * (1 - 1e-9), "right")))
-        at = at[v_id[at] != q_id[i]]
-        score = products[i, at].astype(np.int64) if exact else v[at] @ q[i]
-        hit = score >= floor[i]
-        at, score = at[hit], score[hit]
-        if len(at) > k:
-            least = np.partition(score, len(score) - k)[len(score) - k]
-            near = score >= least
-            at, score = at[near], score[near]
-        order = np.lexsort((v_id[at], -score))[:k]
-        out += [(i, int(v_id[at[j]]), int(score[j])) for j in order]
+        if need < COSINE:
+            reach = len(v) if floor[i] <= 0 else int(np.searchsorted(-v_len, -(floor[i] / q_len[i]) * (1 - 1e-9), "right"))
+            by_length.append((reach, i))
+            continue
+        if unit is None:
+            unit = v / np.maximum(v_len, 1e-300)[:, None]
+        at, u = np.arange(len(v)), q[i] / q_len[i]
+        for f in np.argsort(-np.abs(u[:dim]))[:FOCUS]:
+            # with cosine c to u, coordinate f of the unit vector lies within u_f c +- sqrt((1-u_f^2)(1-c^2)), c from need to 1
+            slack = math.sqrt(max(0.0, (1 - u[f] ** 2) * (1 - need**2))) + 1e-9
+            low, high = min(u[f] * need, u[f]) - slack, max(u[f] * need, u[f]) + slack
+            x = unit[at, f]
+            at = at[(x >= low) & (x <= high)]
+        score = (b[at] @ a[i]).astype(np.int64)
+        if seen is not None:
+            seen.append(len(at))
+        out += [(i, int(v_id[at[j]]), int(score[j])) for j in _kept(score, v_id[at], floor[i], q_id[i], k)]
+    by_length.sort()
+    for begin in range(0, len(by_length), TOGETHER):
+        some = by_length[begin : begin + TOGETHER]
+        reach, rows = some[-1][0], [i for _, i in some]
+        scores = (a[rows] @ b[:reach].T).astype(np.int64)
+        if seen is not None:
+            seen.append(scores.size)
+        for (own, i), score in zip(some, scores, strict=True):
+            out += [(i, int(v_id[j]), int(score[j])) for j in _kept(score[:own], v_id[:own], floor[i], q_id[i], k)]
     return out
 
 
-def _search(k: int):
-    def run(left: pd.DataFrame) -> pd.DataFrame:
-        rows = []
-        for r in left.itertuples():
-            q, v = np.frombuffer(r.q_rows, "<i8").reshape(-1, r.dim), np.frombuffer(r.v_rows, "<i8").reshape(-1, r.dim)
-            q_id, v_id = np.frombuffer(r.q_ids, "<i8"), np.frombuffer(r.v_ids, "<i8")
-            floor = np.frombuffer(r.floors, "<i8") if r.floors is not None else np.full(len(q), -(2**62))
-            rows += [(int(q_id[i]), x, s) for i, x, s in best(q, q_id, v, v_id, floor, k)]
-        return pd.DataFrame(rows, columns=["query_id", "vec_id", "score"]).astype("int64")
+def _searched(k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows: list[tuple[int, int, int]] = []
+            for x in batch.to_pylist():
+                q_id, v_id = np.frombuffer(x["q_ids"], "<i8"), np.frombuffer(x["ids"], "<i8")
+                q, v = (np.frombuffer(x[c], "<i8").reshape(len(ids), -1) for c, ids in (("q_rows", q_id), ("rows", v_id)))
+                rows += [(int(q_id[i]), y, s) for i, y, s in best(q, q_id, v, v_id, np.frombuffer(x["floors"], "<i8"), k)]
+            yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], pa.int64()) for c in range(3)], names=["query_id", "vec_id", "score"])
+
+    return run
+
+
+_BLOCK = "block long, longest double, ids binary, rows binary"
+
+
+def _blocks(most: int):
+    """Blocks of rows (id, x, n2) that come in order, of so many rows at most."""
+
+    def block(serial: int, ids: list[int], xs: list[list[int]]) -> pa.RecordBatch:
+        m = np.zeros((len(xs), max(1, max(len(x) for x in xs))), np.int64)
+        for r, x in zip(m, xs, strict=True):
+            r[: len(x)] = x
+        longest = float(np.sqrt((m.astype(float) ** 2).sum(1)).max())
+        values = ((serial, pa.int64()), (longest, pa.float64()), (np.array(ids, "<i8").tobytes(), pa.binary()), (m.astype("<i8").tobytes(), pa.binary()))
+        return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in values], names=["block", "longest", "ids", "rows"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids: list[int] = []
+        xs: list[list[int]] = []
+        serial = TaskContext.get().partitionId() << 32
+        for batch in batches:
+            ids += batch.column("id").to_pylist()
+            xs += batch.column("x").to_pylist()
+            while len(ids) >= most:
+                yield block(serial, ids[:most], xs[:most])
+                ids, xs, serial = ids[most:], xs[most:], serial + 1
+        if ids:
+            yield block(serial, ids, xs)
 
-    def each(batches):
-        for x in batches:
-            yield run(x)
+    return run
 
-    return each
 
+def _floors(queries: DataFrame, found: DataFrame | None, k: int) -> DataFrame:
+    """The blocks of queries with the floor of each query, and the least of these."""
+    if found is None:
+        floors = F.transform("order", lambda _: F.lit(_NONE).cast("long"))
+        return queries.withColumn("floors", floors).withColumn("least", F.lit(_NONE).cast("long"))
+    kth = found.groupBy("query_id").agg(F.count(F.lit(1)).alias("n"), F.min("score").alias("low")).where(F.col("n") >= k)
+    each = queries.select("q_block", F.posexplode("order").alias("at", "query_id")).join(kth, "query_id", "left")
+    floors = each.groupBy("q_block").agg(F.array_sort(F.collect_list(F.struct("at", F.coalesce("low", F.lit(_NONE)).alias("f")))).alias("fs"))
+    floors = floors.select("q_block", F.transform("fs", lambda x: x["f"]).alias("floors"))
+    return queries.join(floors, "q_block").withColumn("least", F.array_min("floors"))
 
-def _blocks(id_name: str, order: bool):
-    def make(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["n2", "id"], ascending=[False, True], kind="stable") if order else rows.sort_values("id", kind="stable")
-        m = np.array(rows["x"].tolist(), dtype=np.int64).reshape(len(rows), -1)
-        return pd.DataFrame({"block": [int(rows["block"].iloc[0])], "dim": [m.shape[1]], "longest": [float(np.sqrt((m.astype(float) ** 2).sum(1)).max())], f"{id_name}_ids": [rows["id"].to_numpy("<i8").tobytes()], f"{id_name}_rows": [m.astype("<i8").tobytes()]})
 
-    return make
+def _packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The floors of each block as bytes."""
+    for batch in batches:
+        cells = pa.array([np.array(x, "<i8").tobytes() for x in batch.column("floors").to_pylist()], pa.binary())
+        yield batch.set_column(batch.schema.get_field_index("floors"), "floors", cells)
 
 
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20) -> DataFrame:
     """query_id, rank, vec_id, score for each row of queries (id, x) against vectors (id, x), x arrays of integers.
 
     An id of queries is that of the vector itself, which is no candidate of its own."""
-    sized = vectors.withColumn("n2", F.aggregate("x", F.lit(0).cast("long"), lambda a, y: a + y * y))
-    sized = written(sized.select("id", "x", "n2"))
-    n = sized.count()
-    buckets = max(1, math.ceil(n / BUCKET))
-    cuts = sized.select(F.percentile_approx("n2", F.array(*[F.lit(i / buckets) for i in range(1, buckets)]), 10_000)).first()[0] if buckets > 1 else []
-    cuts = sorted(set(cuts), reverse=True)
-    # the number of a length range, longest first; a range that is too full (equal lengths) is split by id
-    rank = sum((F.when(F.col("n2") <= c, 1).otherwise(0) for c in cuts), F.lit(0))
-    ranged = sized.withColumn("range", rank)
-    full = {r["range"]: math.ceil(r["n"] / BUCKET) for r in ranged.groupBy("range").agg(F.count(F.lit(1)).alias("n")).collect()}
-    width = max(full.values(), default=1)
-    many = F.create_map(*[F.lit(x) for kv in full.items() for x in kv]) if full else F.create_map(F.lit(0), F.lit(1))
-    placed = ranged.withColumn("block", F.col("range") * width + F.pmod(F.xxhash64("id"), F.element_at(many, F.col("range"))))
-    v = written(placed.groupBy("block").applyInPandas(_blocks("v", True), "block long, dim int, longest double, v_ids binary, v_rows binary"))
-    asked = queries.withColumn("n2", F.aggregate("x", F.lit(0).cast("long"), lambda a, y: a + y * y))
-    n_q = max(1, math.ceil(queries.count() / BLOCK))
-    q = written(asked.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(n_q))).groupBy("block").applyInPandas(_blocks("q", False), "block long, dim int, longest double, q_ids binary, q_rows binary"))
-    q = q.select(F.col("block").alias("q_block"), "dim", F.col("longest").alias("q_longest"), "q_ids", "q_rows")
-    found = "query_id long, vec_id long, score long"
-    ahead = v.select(F.min("block")).first()[0]
-    none = F.lit(None).cast("binary")
-    lead = q.withColumn("block", F.lit(ahead).cast("long")).join(v.drop("dim"), "block").repartition(n_q, "q_block").select("dim", "q_ids", "q_rows", "v_ids", "v_rows", none.alias("floors"))
-    first = written(lead.mapInPandas(_search(k), found))
-    kth = first.groupBy("query_id").agg(F.count(F.lit(1)).alias("n"), F.min("score").alias("low")).select("query_id", F.when(F.col("n") >= k, F.col("low")).otherwise(F.lit(-(2**62))).alias("floor"))
-    floors = written(
-        kth.withColumn("q_block", F.pmod(F.xxhash64("query_id"), F.lit(n_q))).groupBy("q_block").agg(F.map_from_entries(F.collect_list(F.struct("query_id", "floor"))).alias("floor"))
-    )
-    later = q.join(floors, "q_block", "left").mapInPandas(_attach, "q_block long, dim int, q_longest double, q_ids binary, q_rows binary, floors binary, least long")
-    # each query block meets each bucket but those that none of its queries can use
-    spread = later.withColumn("block", F.explode(F.array(*[F.lit(r["block"]) for r in v.select("block").where(F.col("block") != F.lit(ahead)).collect()]).cast("array<long>")))
-    pairs = spread.join(v.drop("dim"), "block").where((F.col("least") <= 0) | (F.col("least") <= F.col("q_longest") * F.col("longest") * (1 + 1e-9)))
-    rest = pairs.repartition(F.col("q_block"), F.col("block")).select("dim", "q_ids", "q_rows", "v_ids", "v_rows", "floors").mapInPandas(_search(k), found)
-    w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), F.col("vec_id").asc())
-    return first.unionByName(rest).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
-
-
-def _attach(batches):
-    for x in batches:
-        ids = [np.frombuffer(b, "<i8") for b in x["q_ids"]]
-        floors = []
-        for own, known in zip(ids, x["floor"], strict=True):
-            known = dict(known) if known is not None else {}
-            floors.append(np.array([known.get(int(i), -(2**62)) for i in own], dtype="<i8"))
-        x = x.assign(floors=[f.tobytes() for f in floors], least=[int(f.min(initial=2**62)) for f in floors])
-        yield x[["q_block", "dim", "q_longest", "q_ids", "q_rows", "floors", "least"]]
+    spark = vectors.sparkSession
+    n2 = F.aggregate("x", F.lit(0).cast("long"), lambda a, y: a + y * y)
+    sized = written(vectors.select("id", "x", n2.alias("n2")))
+    ranges = max(1, math.ceil(sized.count() / BUCKET))
+    with batch_rows(spark, BUCKET):
+        # ranges of length, of equal lengths by id
+        ordered = sized.repartitionByRange(ranges, F.desc("n2"), "id").sortWithinPartitions(F.desc("n2"), "id")
+        v = written(ordered.mapInArrow(_blocks(BUCKET), _BLOCK))
+        asked = queries.select("id", "x").dropDuplicates(["id"]).repartition(max(1, math.ceil(queries.count() / BLOCK)), "id")
+        q = written(asked.sortWithinPartitions("id").mapInArrow(_blocks(BLOCK), _BLOCK))
+    q = q.select(F.col("block").alias("q_block"), F.col("longest").alias("q_longest"), F.col("ids").alias("q_ids"), F.col("rows").alias("q_rows"))
+    with batch_rows(spark, 64):
+        in_order = q.select("q_block", "q_ids").mapInArrow(_unpacked, "q_block long, order array<long>")
+        order = written(in_order)
+    # a wave is a range of ranks of the buckets, longest first: the metadata alone is ranked
+    rank = F.row_number().over(Window.orderBy(F.desc("longest"), "block"))
+    ranked = written(v.select("block", "longest").withColumn("rank", rank))
+    buckets = ranked.count()
+    found, begin, end = None, 0, 1
+    best_first = Window.partitionBy("query_id").orderBy(F.col("score").desc(), F.col("vec_id").asc())
+    while begin < max(1, buckets):
+        floors = _floors(order, found, k).drop("order")
+        pairs = floors.join(q.select("q_block", "q_longest"), "q_block").join(
+            ranked.where((F.col("rank") > begin) & (F.col("rank") <= end)), (F.col("least") <= 0) | (F.col("least") <= F.col("q_longest") * F.col("longest") * (1 + 1e-9))
+        )
+        with batch_rows(spark, 4):
+            bound = pairs.select("q_block", "block", "floors").mapInArrow(_packed, "q_block long, block long, floors binary")
+            both = bound.join(q.select("q_block", "q_ids", "q_rows"), "q_block").join(v.select("block", "ids", "rows"), "block").repartition("q_block", "block")
+            new = both.select("q_ids", "q_rows", "ids", "rows", "floors").mapInArrow(_searched(k), "query_id long, vec_id long, score long")
+            every = new if found is None else found.unionByName(new)
+            found = written(every.withColumn("rank", F.row_number().over(best_first)).where(F.col("rank") <= k).drop("rank"))
+        begin, end = end, end + WAVE * end
+    return found.withColumn("rank", F.row_number().over(best_first).cast("int")).select("query_id", "rank", "vec_id", "score")
+
+
+def _unpacked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        orders = [np.frombuffer(x, "<i8").tolist() for x in batch.column("q_ids").to_pylist()]
+        yield pa.RecordBatch.from_arrays([batch.column("q_block"), pa.array(orders, pa.list_(pa.int64()))], names=["q_block", "order"])
 
 
 def quantized(embeddings: DataFrame, scale: int = 64) -> DataFrame:
-    """id and x, floor(scale * component) as integers, of the vectors that are whole and finite and of the usual length."""
+    """id and x, floor(scale * component) as integers, of the vectors that have an id and are whole and finite."""
     e = embeddings.select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("e"))
     whole = e.where(F.col("id").isNotNull() & F.col("e").isNotNull() & ~F.exists("e", lambda y: y.isNull() | F.isnan(y) | (F.abs(y) == F.lit(float("inf")))))
-    sizes = whole.groupBy(F.size("e").alias("n")).count().orderBy(F.desc("count"), "n").limit(1).collect()
-    return whole.where(F.size("e") == (sizes[0]["n"] if sizes else 0)).select("id", F.transform("e", lambda y: F.floor(y * scale)).alias("x"))
+    return whole.select("id", F.transform("e", lambda y: F.floor(y * scale)).alias("x"))
