@@ -13,13 +13,13 @@ other lines) is matched with all blocks of the earlier document, so in the end a
 is in a block of consecutive lines, of enough words, that the earlier document holds anywhere. The first
 holder of a line keeps it.
 
-Only hashes of lines travel; a document's lines meet its pairs by joins that split skewed documents. The
-texts are joined once with what is to be deleted.
+Only hashes of lines travel; the lines of an earlier document that very many pair with travel in copies, each of which
+serves a bounded number of pairs. The texts are joined once with what is to be deleted.
 
-Defined cases: documents are ordered by doc_id, and rows without an id come last, in the order of their
+Defined cases: documents are ordered by doc_id (one that isn't a whole number counts as none), and rows without an id come last, in the order of their
 texts' hashes; rows that repeat an id and a text are one document and share its result; a null text stays
 null; lines are compared as they are but for white space at their ends; an empty table gives none. Other
-columns pass by name; a column called n_chars is counted anew.
+columns pass by name, but for names that begin with two underscores; a column called n_chars is counted anew.
 """
 
 from __future__ import annotations
@@ -36,6 +36,8 @@ from kbforge.llm.spans import Texts, by_bytes, mix
 from kbforge.llm.tables import batch_rows, written
 
 MIN_WORDS, RARE = 5, 16
+#: Pairs that one copy of an earlier document serves; one with more pairs is copied for each further so many.
+SERVED = 256
 #: Documents, or pairs of these, in an Arrow batch.
 _ROWS = 1000
 #: Base of the hashes of runs, and its inverse.
@@ -233,7 +235,12 @@ def marked(docs: DataFrame, min_words: int = MIN_WORDS, rare: int = RARE) -> Dat
     pairs = stars.unionByName(chains).distinct().select(F.col("d.doc").alias("doc"), F.col("d.tag").alias("tag"), F.col("a.doc").alias("a_doc"), F.col("a.tag").alias("a_tag"))
     once = told.dropDuplicates(["doc", "tag"])
     earlier = once.select(F.col("doc").alias("a_doc"), F.col("tag").alias("a_tag"), F.col("lines").alias("a_lines"))
-    both = pairs.join(once, ["doc", "tag"]).join(earlier, ["a_doc", "a_tag"]).select("doc", "tag", "a_lines", "lines", "words")
+    # a document that very many pair with (the first holder of a passage of a third of all) is copied, and its pairs dealt to the copies
+    pairs = written(pairs)
+    share = pairs.groupBy("a_doc", "a_tag").agg(F.ceil(F.count(F.lit(1)) / SERVED).cast("int").alias("shares"))
+    earlier = earlier.join(share, ["a_doc", "a_tag"]).withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1))).drop("shares")
+    dealt = pairs.join(share, ["a_doc", "a_tag"]).withColumn("share", F.pmod(F.xxhash64("doc", "tag"), F.col("shares")).cast("int")).drop("shares")
+    both = dealt.join(once, ["doc", "tag"]).join(earlier, ["a_doc", "a_tag", "share"]).select("doc", "tag", "a_lines", "lines", "words")
     gone = both.mapInArrow(_compared(min_words), "doc long, tag long, gone array<int>").where(F.size("gone") > 0)
     with batch_rows(docs.sparkSession, _ROWS):
         gone = written(gone.groupBy("doc", "tag").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("__gone")))
