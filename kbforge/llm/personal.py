@@ -4,9 +4,10 @@ The base finds e-mail addresses, IP addresses, payment cards and international p
 and check. Beside these, wide patterns propose candidates: long mixed strings (secrets) and numbers laid out
 like national phone numbers. Labelers vote on each candidate: its shape (regex), a word list before it
 (gazetteer), and what surrounds it (context). Expectation-maximisation over the counts of vote patterns
-estimates how reliable each labeler is, with no labels; a logistic classifier trained on the resulting
-probabilities decides which candidates become spans. There are at most 2^VOTES patterns a kind, so what comes
-to the driver is bounded whatever the corpus. Everything that touches a row is a built-in function.
+estimates how reliable each labeler is, with no labels; a logistic classifier of the span itself (its length, signs and
+neighbours) and of the votes, trained on the resulting probabilities, decides which candidates become spans. There are at most
+2^VOTES patterns of votes and 14,400 of features a kind, so what comes to the driver (counts of patterns) is bounded whatever the
+corpus. Everything that touches a row is a built-in function.
 
 Positions: the pieces that a pattern leaves between its matches give the lengths before each match.
 
@@ -18,6 +19,7 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,7 +30,7 @@ KINDS = ("email", "ip", "card", "phone", "secret")
 # Patterns of the base. \G and the look-behinds only spare starts that can't match.
 EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+"
 IP = r"(?<![0-9])[0-9]++\.[0-9]+\.[0-9]+\.[0-9]+"
-CARD = r"[0-9][0-9 -]*+"
+CARD = r"[0-9](?:[ -]?[0-9]){13,}+"
 PHONE = r"\+[0-9][ ().0-9-]+[0-9]"
 _OCTET = "0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])"
 _IP_WHOLE = rf"^{_OCTET}\.{_OCTET}\.{_OCTET}\.{_OCTET}$"
@@ -87,6 +89,23 @@ def _vote(*marks: Column) -> Column:
     return F.concat(*[F.when(F.coalesce(c, F.lit(False)), "1").otherwise("0") for c in marks])
 
 
+#: How many values each feature of a span has.
+VALUES = (5, 5, 2, 2, 2, 6, 6)
+
+
+def _beside(c: Column) -> Column:
+    """What stands beside a span: nothing, white space, a quote, an assignment or bracket, a letter or digit, or else."""
+    return F.when(c == "", "0").when(c.rlike(r"^\s$"), "1").when(c.rlike("^[\"'`]$"), "2").when(c.rlike(r"^[=:(\[<]$"), "3").when(c.rlike(r"^[\p{L}\p{N}]$"), "4").otherwise("5")
+
+
+def _features(x: Column) -> Column:
+    """A candidate's own shape and neighbours, a digit for each: length, share of digits, lower case, upper case, other signs, left, right."""
+    m, n = x["m"], F.length(x["m"])
+    size = F.when(n < 16, "0").when(n < 24, "1").when(n < 32, "2").when(n < 48, "3").otherwise("4")
+    digits = F.least(F.floor(4 * F.length(_digits(m)) / n), F.lit(4)).cast("string")
+    return F.concat(size, digits, _vote(m.rlike("[a-z]"), m.rlike("[A-Z]"), m.rlike("[^A-Za-z0-9]")), _beside(F.right(x["left"], F.lit(1))), _beside(F.left(x["right"], F.lit(1))))
+
+
 def _secret_votes(x: Column) -> Column:
     m, left = x["m"], F.lower(x["left"])
     return _vote(
@@ -110,12 +129,12 @@ def _phone_votes(x: Column) -> Column:
 
 
 def found(docs: DataFrame) -> DataFrame:
-    """doc_id, base (start, rank, end of the base spans) and cands (start, end, kind, votes of the candidates)."""
+    """doc_id, base (start, rank, end of the base spans) and cands (start, end, kind, votes and features of the candidates)."""
     t = docs.select(F.col("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("t"))
     has_digit, has_at, has_plus = F.col("t").rlike("[0-9]"), F.contains("t", F.lit("@")), F.contains("t", F.lit("+"))
     none = F.array().cast("array<string>")
     t = t.withColumns({"d": has_digit, "a": has_at, "p": has_plus})
-    # only what has at least fourteen digits can hold a card number
+    # a card number is a whole run of digits with single separators; shorter runs needn't be found
     t = t.withColumn("flat", F.when(F.col("d"), F.regexp_replace("t", _LOOSE, "\n")).otherwise(""))
     sought = {"email": ("t", EMAIL, F.col("a")), "ip": ("t", IP, F.col("d")), "card": ("flat", CARD, F.col("d")), "phone": ("t", PHONE, F.col("p")), "secret": ("t", SECRET, F.col("d")), "local": ("t", LOCAL, F.col("d"))}
     cut = t.select(
@@ -131,7 +150,7 @@ def found(docs: DataFrame) -> DataFrame:
     free = lambda x: ~F.exists("base", lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"]))
     secret = F.filter("secret", lambda x: x["m"].rlike("[0-9]") & x["m"].rlike("[A-Za-z]") & free(x))
     local = F.filter("local", lambda x: _count_in(x["m"], 10, 15) & free(x))
-    shaped = lambda c, rank, votes: F.transform(c, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), F.lit(rank).alias("rank"), votes(x).alias("votes")))
+    shaped = lambda c, rank, votes: F.transform(c, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), F.lit(rank).alias("rank"), votes(x).alias("votes"), _features(x).alias("features")))
     return with_base.select("doc_id", *[f"n_{k}" for k in KINDS[:4]], "base", F.concat(shaped(secret, 4, _secret_votes), shaped(local, 3, _phone_votes)).alias("cands"))
 
 
@@ -160,37 +179,52 @@ def posterior(pattern: str, share: float, yes: list[float], no: list[float]) ->
     return 1 / (1 + math.exp(min(700.0, b - a)))
 
 
-def classifier(patterns: dict[str, int], rounds: int = 400, ridge: float = 1e-3) -> list[float]:
-    """Bias and a weight for each labeler: logistic regression on the probabilities, weighted by how often a pattern occurs.
-
-    Patterns that no candidate has count as one row each, so that the weights are defined for them too."""
-    share, yes, no = reliabilities(patterns)
-    rows = [f"{i:0{VOTES}b}" for i in range(2**VOTES)]
-    n = {p: 1.0 + math.log1p(patterns.get(p, 0)) for p in rows}
-    target = {p: posterior(p, share, yes, no) for p in rows}
-    w = [0.0] * (VOTES + 1)
-    total = sum(n.values())
+def classifier(patterns: dict[tuple[str, str], int], rounds: int = 300, ridge: float = 1e-3) -> list[list[float]]:
+    """Bias, weight of each labeler, and weights of each feature's values: logistic regression of the labelers' joint
+    probability on votes and features, over the patterns (votes, features) as often as they occur.
+
+    Vote patterns that no candidate has count as one row each, so that the labelers' weights are defined for them too."""
+    by_votes: dict[str, int] = {}
+    for (votes, _), n in patterns.items():
+        by_votes[votes] = by_votes.get(votes, 0) + n
+    share, yes, no = reliabilities(by_votes)
+    starts = [1 + VOTES]
+    for size in VALUES:
+        starts.append(starts[-1] + size)
+    every = [*patterns, *((f"{i:0{VOTES}b}", "") for i in range(2**VOTES))]
+    x = np.zeros((len(every), starts[-1]))
+    for row, (votes, features) in zip(x, every, strict=True):
+        row[0] = 1
+        row[1 : 1 + VOTES] = [v == "1" for v in votes]
+        for start, value in zip(starts, features):  # noqa: B905 (a row without features has none)
+            row[start + int(value)] = 1
+    weight = np.array([1 + math.log1p(patterns.get(p, 0)) for p in every])
+    weight /= weight.sum()
+    target = np.array([posterior(votes, share, yes, no) for votes, _ in every])
+    w = np.zeros(x.shape[1])
     for _ in range(rounds):
-        g = [ridge * x for x in w]
-        for p in rows:
-            z = w[0] + sum(x for x, v in zip(w[1:], p, strict=True) if v == "1")
-            e = n[p] * (1 / (1 + math.exp(-z)) - target[p]) / total
-            g[0] += e
-            for j, v in enumerate(p):
-                if v == "1":
-                    g[j + 1] += e
-        w = [x - 2.0 * y for x, y in zip(w, g, strict=True)]
-    return w
+        p = 1 / (1 + np.exp(-(x @ w)))
+        gradient = x.T @ (weight * (p - target)) + ridge * w
+        curve = (x * (weight * p * (1 - p))[:, None]).T @ x + ridge * np.eye(len(w))
+        step = np.linalg.solve(curve, gradient)
+        w -= step
+        if np.abs(step).max() < 1e-9:
+            break
+    return [[float(w[0])], [float(v) for v in w[1 : 1 + VOTES]], *([float(v) for v in w[a:b]] for a, b in zip(starts, starts[1:], strict=False))]
 
 
 def spans(docs: DataFrame) -> DataFrame:
     """doc_id, the counts of the base, and spans: all of base and method (kind, start, end, base) by start and kind."""
     seen = written(found(docs))
-    counted = seen.select(F.explode("cands").alias("c")).groupBy("c.rank", "c.votes").agg(F.count(F.lit(1)).alias("n")).collect()
-    weights = {rank: classifier({r["votes"]: r["n"] for r in counted if r["rank"] == rank}) for rank in (3, 4)}
+    counted = seen.select(F.explode("cands").alias("c")).groupBy("c.rank", "c.votes", "c.features").agg(F.count(F.lit(1)).alias("n")).collect()
+    weights = {rank: classifier({(r["votes"], r["features"]): r["n"] for r in counted if r["rank"] == rank}) for rank in (3, 4)}
 
     def score(c: Column) -> Column:
-        of = lambda w: F.lit(w[0]) + sum((F.when(F.substring(c["votes"], j + 1, 1) == "1", F.lit(w[j + 1])).otherwise(0.0) for j in range(VOTES)), F.lit(0.0))
+        def of(w: list[list[float]]) -> Column:
+            bias, votes, *values = w
+            voted = sum((F.when(F.substring(c["votes"], j + 1, 1) == "1", F.lit(v)).otherwise(0.0) for j, v in enumerate(votes)), F.lit(bias[0]))
+            return sum((F.element_at(F.array(*[F.lit(v) for v in own]), F.substring(c["features"], j + 1, 1).cast("int") + 1) for j, own in enumerate(values)), voted)
+
         return F.when(c["rank"] == 3, of(weights[3])).otherwise(of(weights[4]))
 
     more = F.transform(F.filter("cands", lambda c: score(c) > 0), lambda c: F.struct(c["start"].alias("start"), c["rank"].alias("rank"), c["end"].alias("end"), F.lit(False).alias("base")))
