@@ -1,11 +1,12 @@
 """Quality rules: fixed base rules, then robust multivariate outliers for each language and source.
 
 A document's statistics are transformed to a vector; for each (lang, source) the minimum covariance
-determinant estimate of centre and scatter is found by concentration steps from the coordinate-wise
-median and spread: each step keeps the share COVER of the rows nearest to the current estimate (by
-Mahalanobis distance) and takes mean and covariance of these, which never raises the determinant. Every
+determinant estimate of centre and scatter is found by concentration steps from two starts, the coordinate-wise
+median and spread, and the plain mean and covariance: each step keeps the share COVER of the rows nearest to the current
+estimate (by Mahalanobis distance) and takes mean and covariance of these. Of the two ends the one of the smaller
+determinant counts, and mean and covariance of all rows near to it are the last estimate. Every
 step is an aggregate over all rows; only sums travel. A document whose squared distance exceeds the
-chi-square quantile times the estimate's scale is rejected.
+chi-square quantile is rejected.
 
 Statistics that are the same for most documents (no symbols, no repeats) would give a scatter of zero;
 FLOOR, a least standard deviation for each statistic, keeps small differences from counting as outliers.
@@ -28,13 +29,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kbforge.llm.spans import Texts, by_bytes, mix, windows
-from kbforge.llm.tables import batch_rows, written
+from kbforge.llm.tables import batch_rows, drop, written
 
 WINDOW, LEAST_WORDS, REPEAT_PERCENT = 8, 20, 30
 #: Share of the rows in the covariance, steps, and smallest group that has an estimate of its own.
 COVER, STEPS, SMALL = 0.75, 4, 200
-#: Upper tail of the chi-square distribution beyond which a document is rejected.
-TAIL = 1e-9
+#: Upper tail of the chi-square distribution beyond which a document is left out of the last estimate, and is rejected.
+NEAR, TAIL = 0.025, 1e-9
 STATS = ("z_words", "z_length", "z_symbols", "z_lines", "z_repeats", "z_distinct", "z_alpha", "z_line_words")
 #: Least standard deviations, in the units of the transformed statistics.
 FLOOR = (1.5, 0.12, 0.04, 0.10, 0.10, 0.10, 0.05, 0.8)
@@ -149,16 +150,19 @@ def _solve(names: tuple[str, ...], floors: tuple[float, ...], cover: float):
             s2 = np.array(batch.column("s2").to_pylist(), float).reshape(len(n), d, d)
             centre = s1 / n[:, None]
             cov = s2 / n[:, None, None] - centre[:, :, None] * centre[:, None, :]
-            cov = cov / inside + np.diag(np.square(floors))
-            precision = np.linalg.inv(cov)
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in _BY), batch.column("n"), pa.array(centre.tolist(), pa.list_(pa.float64())), pa.array(precision.reshape(len(n), d * d).tolist(), pa.list_(pa.float64()))], names=[*_BY, "n", "centre", "precision"])
+            cov = cov / inside
+            # a spread below its floor is raised to it
+            at = np.arange(d)
+            cov[:, at, at] = np.maximum(cov[:, at, at], 0) + np.maximum(0, np.square(floors) - np.maximum(cov[:, at, at], 0))
+            precision, log_det = np.linalg.inv(cov), np.linalg.slogdet(cov)[1]
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in _BY), batch.column("n"), pa.array(centre.tolist(), pa.list_(pa.float64())), pa.array(precision.reshape(len(n), d * d).tolist(), pa.list_(pa.float64())), pa.array(log_det)], names=[*_BY, "n", "centre", "precision", "log_det"])
 
     return run
 
 
 #: Estimates are made of each source of a language (level 0), each language (1) and all (2) at once.
 _BY = ("level", "lang", "source")
-_ESTIMATE = "level int, lang string, source string, n long, centre array<double>, precision array<double>"
+_ESTIMATE = "level int, lang string, source string, n long, centre array<double>, precision array<double>, log_det double"
 
 
 def _distance(names: tuple[str, ...]):
@@ -187,18 +191,27 @@ def _with(rows: DataFrame, of_group: DataFrame) -> DataFrame:
 
 
 def estimates(rows: DataFrame, names: tuple[str, ...] = STATS, floors: tuple[float, ...] = FLOOR, cover: float = COVER, steps: int = STEPS) -> DataFrame:
-    """The minimum covariance determinant estimate of every (level, lang, source) of rows."""
+    """The minimum covariance determinant estimate of every (level, lang, source) of rows, reweighted."""
     d = len(names)
     quantiles = rows.groupBy(*_BY).agg(F.count(F.lit(1)).alias("n"), *[F.percentile_approx(c, F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 1000).alias(c) for c in names])
     spread = [F.greatest((F.col(c)[2] - F.col(c)[0]) / 1.349, F.lit(f)) for c, f in zip(names, floors, strict=True)]
-    now = quantiles.select(*_BY, "n", F.array(*[F.col(c)[1] for c in names]).alias("centre"), F.array(*[1 / (spread[i] * spread[i]) if i == j else F.lit(0.0) for i in range(d) for j in range(d)]).alias("precision"))
-    now = written(now)
-    for _ in range(steps):
-        near = written(_with(rows, now.drop("n")).withColumn("d2", _distance(names)).select(*_BY, *names, "d2"))
-        limits = near.groupBy(*_BY).agg(F.percentile_approx("d2", F.lit(cover), 1000).alias("limit"))
-        kept = _with(near, limits).where(F.col("d2") <= F.col("limit"))
-        now = written(_sums_of(kept, names).mapInArrow(_solve(names, floors, cover), _ESTIMATE))
-    return now
+    robust = quantiles.select(*_BY, "n", F.array(*[F.col(c)[1] for c in names]).alias("centre"), F.array(*[1 / (spread[i] * spread[i]) if i == j else F.lit(0.0) for i in range(d) for j in range(d)]).alias("precision"))
+    plain = _sums_of(rows, names).mapInArrow(_solve(names, floors, 1.0), _ESTIMATE).drop("log_det")
+    best = None
+    for start in (robust, plain):
+        now = written(start)
+        for _ in range(steps):
+            near = written(_with(rows, now.drop("n", "log_det")).withColumn("d2", _distance(names)).select(*_BY, *names, "d2"))
+            limits = near.groupBy(*_BY).agg(F.percentile_approx("d2", F.lit(cover), 1000).alias("limit"))
+            kept = _with(near, limits).where(F.col("d2") <= F.col("limit"))
+            before, now = now, written(_sums_of(kept, names).mapInArrow(_solve(names, floors, cover), _ESTIMATE))
+            drop(before)
+            drop(near)
+        best = now if best is None else best.unionByName(now)
+    # of the two the one of the smaller determinant
+    least = best.groupBy(*_BY).agg(F.min_by(F.struct("n", "centre", "precision"), "log_det").alias("e")).select(*_BY, "e.*")
+    near = _with(rows, written(least).drop("n")).where(_distance(names) <= _chi2(d, NEAR))
+    return written(_sums_of(near, names).mapInArrow(_solve(names, floors, 1 - NEAR), _ESTIMATE)).drop("log_det")
 
 
 def verdicts(docs: DataFrame, *keep, tail: float = TAIL, small: int = SMALL) -> DataFrame:

@@ -120,6 +120,36 @@ def test_line_dedup_finds_blocks_of_short_lines(spark):
     assert got == want and got[1] == "1\nend 1"
 
 
+def lines_by_brute_force(rows, min_words):
+    """Which lines go: those in a run of lines of min_words words or more that a document before holds too."""
+    key = lambda i: (rows[i][0] is None, rows[i][0] or 0)
+    order = sorted(range(len(rows)), key=key)
+    held: set[tuple[str, ...]] = set()
+    gone = {}
+    for i in order:
+        lines = [x.strip(" \t\r\v\f") for x in rows[i][1].split("\n")]
+        n = [len(WORD.findall(x)) for x in lines]
+        runs = [(a, b) for a in range(len(lines)) for b in range(a + 1, len(lines) + 1) if sum(n[a:b]) >= min_words]
+        gone[i] = sorted({x for a, b in runs if tuple(lines[a:b]) in held for x in range(a, b)})
+        held |= {tuple(lines[a:b]) for a, b in runs}
+    return gone
+
+
+def test_line_dedup_by_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(linededup, "SERVED", 4)
+    r = random.Random(12)
+    pool = [" ".join(f"w{r.randint(0, 999)}" for _ in range(r.choice([0, 1, 2, 3, 6, 9]))) for _ in range(40)]
+    blocks = [[r.choice(pool) for _ in range(r.randint(1, 6))] for _ in range(12)]
+    rows = []
+    for i in range(60):
+        lines = [line for _ in range(r.randint(1, 5)) for line in (r.choice(blocks) if r.random() < 0.6 else [" ".join(f"o{r.randint(0, 10**6)}" for _ in range(r.randint(1, 7)))])]
+        rows.append((100 - i, "\n".join([*lines, "one very common line of seven words"] if i % 3 == 0 else lines)))
+    got = {x["doc_id"]: x["__gone"] or [] for x in linededup.marked(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()}
+    want = lines_by_brute_force(rows, linededup.MIN_WORDS)
+    assert got == {rows[i][0]: x for i, x in want.items()}
+    assert sum(map(len, got.values())) > 60
+
+
 def test_line_dedup_keeps_first_holders(docs):
     got = linededup.without_common_blocks(docs).collect()
     assert len(got) == docs.count() and set(got[0].asDict()) == {*docs.columns, "n_lines", "n_deleted"}
@@ -288,6 +318,31 @@ def test_topk_of_few(spark):
     assert topk.top_k(v.limit(0), v.limit(0), 20).count() == 0
 
 
+def test_topk_prunes_before_products():
+    r = np.random.default_rng(8)
+    v = np.floor(64 * r.normal(size=(4000, 16))).astype(np.int64)
+    v = v[np.argsort(-(v**2).sum(1))]
+    ids, q = np.arange(4000), v[[5, 2000, 3999]] + 1
+    for floors in ([topk._NONE] * 3, [0, 40_000, 90_000], [2**40] * 3):
+        seen: list[int] = []
+        floors = np.array(floors)
+        got = collections.defaultdict(list)
+        for i, x, s in topk.best(q, ids[[5, 2000, 3999]], v, ids, floors, 20, seen):
+            got[i].append((x, s))
+        for i, own in enumerate((5, 2000, 3999)):
+            want = sorted(((-int(s), int(j)) for j, s in enumerate(v @ q[i]) if j != own and s >= floors[i]))[:20]
+            assert got[i] == [(j, -s) for s, j in want]
+        assert sum(seen) <= (0 if floors[0] == 2**40 else 12000 if floors[0] == topk._NONE else 9000)
+
+
+def test_topk_of_uneven_vectors_and_other_columns(spark):
+    rows = [(1, [1.0, 2.0, 3.0], 5), (2, [1.0], 6), (None, [9.0, 9.0], 7), (4, [], 8), (20, [2.0, 1.0], 9), (20, [2.0, 1.0], 9)]
+    e = spark.createDataFrame(rows, "vec_id long, embedding array<double>, n2 int").withColumnRenamed("n2", "score")
+    v = topk.quantized(e)
+    got = [tuple(x) for x in topk.top_k(v, v.where("id % 20 = 0"), 20).collect()]
+    assert sorted(got) == [(20, 1, 1, 64 * 64 * 4), (20, 2, 2, 64 * 64 * 2), (20, 3, 4, 0)]
+
+
 # --- 6: language model
 
 
@@ -306,15 +361,62 @@ def test_language_model(spark, docs, empty):
 
 def test_language_model_beats_unigrams(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
-    s = maxent.scores(d).where("held_out").agg(F.sum("base_score").alias("b"), F.sum("score").alias("s")).first()
-    assert s["s"] > s["b"]
+    s = maxent.scores(d).where("held_out").agg(F.sum("base_score").alias("b"), F.sum("score").alias("s"), F.sum("n_tokens").alias("n")).first()
+    assert s["s"] - s["b"] > 0.15 * s["n"]
+
+
+def small_vocabulary(r, words=300):
+    h, n = np.unique(r.integers(1, 2**63, words).astype(np.uint64)), None
+    n = r.integers(1, 50, len(h))
+    rest = np.full(maxent.ENDINGS, 0.5)
+    rest[3] = 7.5
+    return maxent.Vocabulary(h, n, r.integers(0, maxent.ENDINGS, len(h)), rest, 20, int(n.sum()) + 27, len(h) + 8, False)
 
 
-def test_class_model_is_normalised():
+def test_both_factors_are_normalised():
     r = np.random.default_rng(0)
-    w, b = r.normal(size=(maxent.BUCKETS, maxent.CLASSES)).astype(np.float32), r.normal(size=maxent.CLASSES).astype(np.float32)
-    f = np.tile(r.integers(0, maxent.BUCKETS, (4, 1)), (1, maxent.CLASSES))
-    assert abs(np.exp(maxent.class_logs(w, b, f, np.arange(maxent.CLASSES))).sum() - 1) < 1e-5
+    for words in (300, 20, 0):
+        v = small_vocabulary(r, words)
+        leaves = len(v.h) + maxent.ENDINGS + 1
+        every, context = np.arange(leaves), np.tile(r.integers(0, 2**63, (5, 1)).astype(np.uint64), (1, leaves))
+        plain = np.exp(maxent.leaf_logs(v, np.zeros(1 << 12, np.float32), context, every))
+        mass = np.concatenate((v.n + 0.5, v.rest, [20.5]))
+        assert np.allclose(plain, mass / mass.sum(), rtol=1e-4)  # without weights: the smoothed unigram model
+        weights = r.normal(size=1 << 12).astype(np.float32)
+        got = maxent.leaf_logs(v, weights, context, every)
+        assert abs(np.exp(got).sum() - 1) < 1e-4
+        # by hand, branch by branch
+        salt = maxent._salt(v)
+        for leaf in r.choice(leaves, 12):
+            log = 0.0
+            for at in range(v.start[leaf], v.start[leaf + 1]):
+                of_class = at - v.start[leaf] < v.of_class[leaf]
+                which = [((int(context[f, 0]) ^ int(salt[v.branch[at]])) * int(maxent._ODD) % 2**64) >> 52 for f in (maxent.OF_CLASS if of_class else maxent.OF_WORD)]
+                z = float(v.bias[v.branch[at]]) + sum(float(weights[x]) for x in which)
+                log += -math.log1p(math.exp(-z if v.side[at] else z))
+            assert abs(log - got[leaf]) < 1e-3
+
+
+def test_steps_climb_and_tell_words_of_a_class_apart():
+    r = np.random.default_rng(1)
+    v = small_vocabulary(r)
+    own = np.flatnonzero(v.of_word[: len(v.h)] > 1)
+    leaf = r.choice(own, 6000)
+    context = np.stack([maxent.mix(leaf.astype(np.uint64) % np.uint64(7) + np.uint64(i)) for i in range(5)])
+    weights, seen = np.zeros(1 << 16, np.float32), np.zeros(1 << 16, np.float32)
+    before = maxent.leaf_logs(v, weights, context, leaf)
+    for _ in range(5):
+        maxent.descend(v, maxent._salt(v), weights, seen, context, leaf, 0.5)
+    after = maxent.leaf_logs(v, weights, context, leaf)
+    assert after.mean() > before.mean() + 1
+    # the second factor alone gains too: words of one class, told apart by what is before them
+    x = own[0]
+    other = next(y for y in own[1:] if v.branch[v.start[y] + v.of_class[y]] == v.branch[v.start[x] + v.of_class[x]])
+    assert v.of_class[x] == v.of_class[other]
+    pair = np.array([x, other])
+    for w in pair:
+        odds = [maxent.leaf_logs(v, weights, np.stack([maxent.mix(np.array([w % 7 + i], np.uint64)) for i in range(5)]), np.array([y]))[0] for y in pair]
+        assert w % 7 == (x if w == other else other) % 7 or odds[list(pair).index(w)] > odds[1 - list(pair).index(w)]
 
 
 # --- 7: mixing
@@ -358,7 +460,22 @@ def test_mix(spark, docs, empty):
     key = lambda r: (str(r["doc_id"]), str(r["source"]), r["size"], r["copies"])
     assert sorted(map(key, got)) == sorted(map(key, again))
     assert mixing.plan(empty).count() == 0 and mixing.mixed(empty).columns == empty.columns
-    assert mixing.mixed(docs).count() >= sum(r["copies"] for r in got)
+    assert mixing.mixed(docs).count() == sum(r["copies"] for r in got)
+
+
+def test_mix_of_repeats_and_rows_without_id(spark):
+    """Each row three times, the half without id: the mix yields just the words that the plan takes, and spreads the groups."""
+    r = random.Random(6)
+    rows = [(i if i % 2 else None, " ".join(f"w{r.randint(0, 99)}" for _ in range(r.randint(1, 40))), f"s{i % 3}") for i in range(400) for _ in range(3)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumn("size", F.lit("own")).repartition(5)
+    plan = mixing.plan(d).groupBy("source").agg(F.sum(F.col("copies") * F.col("size")).alias("words"), F.first("target").alias("target")).collect()
+    mixed = mixing.mixed(d)
+    assert mixed.columns == d.columns
+    words = {x["source"]: x["n"] for x in mixed.groupBy("source").agg(F.sum(F.size(F.split("text", " "))).alias("n")).collect()}
+    assert words == {x["source"]: x["words"] for x in plan}
+    assert all(abs(x["words"] - x["target"]) <= 40 for x in plan)
+    most = mixed.groupBy("doc_id", "text").count().agg(F.max("count")).first()[0]
+    assert most <= 6
 
 
 # --- 8: preference pairs
@@ -376,6 +493,20 @@ def test_preference_pairs(spark):
     assert got[4]["chosen"] == "<|user|>\na<|end|>\n<|user|>\nb<|end|>\n"
 
 
+def test_preference_pairs_of_awkward_tables(spark):
+    """No rows, columns with the names of results, a very long text and repeated turns."""
+    schema = "conv_id long, turn int, role string, text string, pair_id string, side string, prompt string, n int, c string, p string"
+    more = ("own", "own", "own", 1, "own", "own")
+    assert preference.pairs(preference.alternate(spark.createDataFrame([], schema))).count() == 0
+    long = "word " * 200_000
+    rows = [(0, 0, "user", long, *more), (1, 0, "user", long, *more), (0, 1, "assistant", long + "a", *more), (1, 1, "assistant", long + "b", *more), (2, 0, "user", "x", *more), (2, 0, "user", "x", *more), (None, 0, "user", "lost", *more)]
+    got = {r["pair_id"]: r for r in preference.pairs(preference.alternate(spark.createDataFrame(rows, schema))).collect()}
+    assert set(got) == {0, 1} and got[0]["n_shared"] == 1 and len(got[0]["prompt"]) > 1_000_000
+    a, b = map(int, got[0]["rejected_mask"].split(":"))
+    assert got[0]["rejected"][a:b] == long + "b<|end|>\n"
+    assert (got[1]["n_chosen"], got[1]["n_rejected"], got[1]["prompt"], got[1]["chosen"]) == (2, 0, "", "<|user|>\nx<|end|>\n" * 2)
+
+
 # --- 9: personal data
 
 
@@ -417,10 +548,13 @@ def test_labelers_reliabilities():
     patterns = {"11110": 90, "01100": 5, "00001": 300, "00000": 500, "00010": 20}
     share, yes, no = personal.reliabilities(patterns)
     assert 0.05 < share < 0.3 and yes[0] > 0.8 and no[0] < 0.1
-    w = personal.classifier(patterns)
-    z = lambda p: w[0] + sum(x for x, v in zip(w[1:], p, strict=True) if v == "1")
-    assert z("11110") > 0 > z("00001") and z("00000") < 0
-    assert personal.classifier({})[0] < 0
+    seen = {(p, "0000000" if p != "11110" else "4211022"): n for p, n in patterns.items()}
+    w = personal.classifier(seen)
+    z = lambda p, f="": w[0][0] + sum(x for x, v in zip(w[1], p, strict=True) if v == "1") + sum(own[int(v)] for own, v in zip(w[2:], f, strict=False))
+    assert z("11110", "4211022") > 0 > z("00001", "0000000") and z("00000", "0000000") < 0
+    # the span's own features count: the same votes, another shape
+    assert z("01100", "4211022") > z("01100", "0000000") and [len(x) for x in w[2:]] == list(personal.VALUES)
+    assert personal.classifier({})[0][0] < 0
 
 
 def test_digest_of_no_spans(spark):
@@ -560,13 +694,27 @@ def test_pipeline_stages(spark, docs):
 
     now = docs.select("doc_id", "text", "lang", "source", "n_chars")
     for name, stage in corpus_pipeline.STAGES[:-1]:
-        now = stage(spark, now, SF)
+        now = corpus_pipeline.written(stage(spark, now, SF), spark)
         assert now.columns == ["doc_id", "text", "lang", "source", "n_chars"], name
-    ids = {r["doc_id"] for r in now.collect()}
+    ids = collections.Counter(r["doc_id"] for r in now.collect())
     assert 7 not in ids and 0 not in ids
+    packed = corpus_pipeline.best_fit(spark, now, SF)
+    assert collections.Counter(r["doc_id"] for r in packed.where("piece = 0").collect()) == ids
+    assert packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).agg(F.max("n")).first()[0] <= 2048
     assert corpus_pipeline.run(spark, SF).count() > 0
 
 
+def test_pipeline_of_no_rows_and_clashing_names(spark, docs, empty):
+    import corpus_pipeline
+
+    for now in (empty.select("doc_id", "text", "lang", "source", "n_chars"), empty, docs.limit(25)):
+        names = now.columns
+        for name, stage in corpus_pipeline.STAGES:
+            assert now.columns == names, name
+            now = corpus_pipeline.written(stage(spark, now, SF), spark)
+        assert set(now.columns) >= {"doc_id", "sequence_id", "offset"}
+
+
 def test_queries_equal_sql(spark):
     from kbforge.llm.queries import ORACLES, QUERIES
 
