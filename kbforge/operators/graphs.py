@@ -26,6 +26,23 @@ def reachable(edges: DataFrame, root: str) -> DataFrame:
         seen = cut(seen.unionByName(front))
 
 
+def walk(edges: DataFrame, start: DataFrame, up: bool) -> DataFrame:
+    """tag, node, dist (least; 0: the start itself): what each start (tag, node) reaches along the edges, or against them.
+
+    A frontier that grows a level at a time: work follows what is reached, and no closure of the graph is made."""
+    here, there = ("dst", "src") if up else ("src", "dst")
+    e = cut(edges.select("src", "dst").distinct())
+    seen = front = cut(start.select("tag", "node").distinct().withColumn("dist", F.lit(0)))
+    dist = 0
+    while True:
+        dist += 1
+        step = front.join(e, F.col("node") == F.col(here)).select("tag", F.col(there).alias("node")).distinct()
+        front = cut(step.join(seen, ["tag", "node"], "left_anti").withColumn("dist", F.lit(dist)))
+        if front.isEmpty():
+            return seen
+        seen = cut(seen.unionByName(front))
+
+
 def orphans(edges: DataFrame, root: str) -> DataFrame:
     """Nodes that the root doesn't reach."""
     nodes = edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct()

@@ -14,7 +14,8 @@ BROADCAST_ROWS = 5_000_000
 def detect(texts: DataFrame, dictionary: DataFrame, most: int = 3, longest: bool = True) -> DataFrame:
     """text_id, surface, start_tok, n_tok of dictionary entries (surface) in texts (text_id, text).
 
-    longest: only mentions that no longer one contains strictly."""
+    longest: no mention that a longer one contains, and of mentions that overlap only the left one. A text's longest
+    mentions meet in one row."""
     grams = texts.select("text_id", F.explode(ngrams(tokens(F.col("text")), most)).alias("g")).select("text_id", F.col("g.gram").alias("surface"), F.col("g.start").cast("long").alias("start_tok"), F.col("g.n").cast("long").alias("n_tok"))
     d = dictionary.select("surface").distinct()
     hits = grams.join(F.broadcast(d) if d.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else d, "surface")
@@ -22,7 +23,11 @@ def detect(texts: DataFrame, dictionary: DataFrame, most: int = 3, longest: bool
         return hits
     other = hits.select("text_id", F.col("start_tok").alias("s2"), F.col("n_tok").alias("n2"))
     inside = hits.join(other, "text_id").where("n2 > n_tok and s2 <= start_tok and s2 + n2 >= start_tok + n_tok").select("text_id", "start_tok", "n_tok").distinct()
-    return hits.join(inside, ["text_id", "start_tok", "n_tok"], "left_anti").select("text_id", "surface", "start_tok", "n_tok")
+    free = hits.join(inside, ["text_id", "start_tok", "n_tok"], "left_anti")
+    in_order = free.groupBy("text_id").agg(F.array_sort(F.collect_list(F.struct("start_tok", "n_tok", "surface"))).alias("all"))
+    none = F.struct(F.lit(0).cast("long").alias("end"), F.filter("all", lambda _: F.lit(False)).alias("kept"))
+    take = lambda a, x: F.when(x["start_tok"] >= a["end"], F.struct((x["start_tok"] + x["n_tok"]).alias("end"), F.array_append(a["kept"], x).alias("kept"))).otherwise(a)
+    return in_order.select("text_id", F.explode(F.aggregate("all", none, take)["kept"]).alias("m")).select("text_id", "m.surface", "m.start_tok", "m.n_tok")
 
 
 def disambiguate(mentions: DataFrame, senses: DataFrame, context: DataFrame | None = None, social: DataFrame | None = None) -> DataFrame:

@@ -17,6 +17,13 @@ def canonical_url(url: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(F.regexp_replace(u, r"[?#].*$", ""), r"\.html$", ""), r"/$", "")
 
 
+def homepages(pages: DataFrame) -> DataFrame:
+    """node, urls: the addresses of the pages of a title, and the homes of their sites, in order."""
+    url = canonical_url(F.col("url"))
+    listed = pages.select(F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("node"), F.explode(F.array(url, F.substring_index(url, "/", 1))).alias("u")).where("node <> ''")
+    return listed.groupBy("node").agg(F.array_sort(F.collect_set("u")).alias("urls"))
+
+
 def aliases(pages: DataFrame) -> DataFrame:
     """surface, target: every spelling of a page's URL other than the canonical one leads to it."""
     c = canonical_url(F.col("url"))

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from kbforge.functions.names import tokens
+from kbforge.operators.graphs import walk
+from kbforge.operators.relations import ITEM
 
 #: Page kinds that hold no knowledge.
 SKIPPED = ("user", "template", "help", "talk")
@@ -18,10 +20,17 @@ def classify(pages: DataFrame, title: str = "title") -> DataFrame:
 
 
 def parse(pages: DataFrame, chunks: int | None = None) -> DataFrame:
-    """page_id, title, heading, links, paragraphs of HTML pages; chunks: how many parts are parsed side by side."""
-    inner = lambda tag: F.regexp_extract("html", rf"(?s)<{tag}>(.*?)</{tag}>", 1)
+    """page_id, title, heading, links, paragraphs of HTML pages; chunks: how many parts are parsed side by side.
+
+    Scripts, styles and comments hold no text. A paragraph ends where the next begins, if nothing else ends it; its
+    tags are left out."""
     df = pages.repartition(chunks) if chunks else pages
-    return df.select("page_id", inner("title").alias("title"), inner("h1").alias("heading"), F.regexp_extract_all(inner("nav"), F.lit(r"<li>([^<]*)</li>"), 1).alias("links"), F.regexp_extract_all("html", F.lit(r"(?s)<p>(.*?)</p>"), 1).alias("paragraphs"))
+    df = df.select("page_id", F.regexp_replace("html", r"(?s)<!--.*?-->|<script\b.*?</script>|<style\b.*?</style>", "").alias("html"))
+    inner = lambda tag: F.regexp_extract("html", rf"(?s)<{tag}>(.*?)</{tag}>", 1)
+    pieces = F.split("html", r"<p(?:\s[^>]*)?>", -1)
+    bare = lambda x: F.trim(F.regexp_replace(F.regexp_replace(x, r"(?s)</(?:p|article|div|body)>.*$", ""), r"<[^>]*>", " "))
+    paragraphs = F.filter(F.transform(F.slice(pieces, F.lit(2), F.size(pieces)), bare), lambda x: x != "")
+    return df.select("page_id", inner("title").alias("title"), inner("h1").alias("heading"), F.regexp_extract_all(inner("nav"), F.lit(ITEM), 1).alias("links"), paragraphs.alias("paragraphs"))
 
 
 def relevant(pages: DataFrame, dictionary: DataFrame, k: int = 3) -> DataFrame:
@@ -50,8 +59,14 @@ def route(mentions: DataFrame, sources: DataFrame, closure: DataFrame, scope: st
     return own.join(sources, "node").groupBy("text_id", "source_id").agg(F.count(F.lit(1)).alias("hits"))
 
 
-def source_kb(edges: DataFrame, closure: DataFrame, mentioned: DataFrame) -> DataFrame:
+def advertise(relevant_: DataFrame, ads: DataFrame, k: int = 2) -> DataFrame:
+    """page_id, ad, score, rank: the k advertisements whose terms (ad, surface) weigh most among a page's own terms."""
+    m = relevant_.join(ads, "surface").groupBy("page_id", "ad").agg(F.sum("score").cast("long").alias("score"))
+    w = Window.partitionBy("page_id").orderBy(F.desc("score"), "ad")
+    return m.withColumn("rank", F.row_number().over(w).cast("long")).where(F.col("rank") <= k)
+
+
+def source_kb(edges: DataFrame, mentioned: DataFrame) -> DataFrame:
     """src, dst of the part of a knowledge base that a bounded set of documents mentions: its nodes and their ancestors."""
-    own = mentioned.select("node").distinct()
-    kept = own.unionByName(closure.join(own, "node", "left_semi").select(F.col("ancestor").alias("node"))).distinct()
+    kept = walk(edges, mentioned.select(F.lit(0).alias("tag"), "node"), up=True).select("node")
     return edges.join(kept.withColumnRenamed("node", "src"), "src", "left_semi").join(kept.withColumnRenamed("node", "dst"), "dst", "left_semi").select("src", "dst")

@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 REL = ("src", "dst", "label", "origin")
+#: The text of a list item, with an anchor around it or not.
+ITEM = r"<li[^>]*>\s*(?:<a[^>]*>)?([^<]*)"
 
 
 def from_infobox(rows: DataFrame, subject: str, attributes: dict[str, str]) -> DataFrame:
@@ -19,7 +21,7 @@ def from_infobox(rows: DataFrame, subject: str, attributes: dict[str, str]) -> D
 def from_template(pages: DataFrame, label: str = "sidebar") -> DataFrame:
     """Anchors of a page's navigation block."""
     nav = F.regexp_extract("html", r"(?s)<nav>(.*?)</nav>", 1)
-    words = F.regexp_extract_all(nav, F.lit(r"<li>([^<]*)</li>"), 1)
+    words = F.regexp_extract_all(nav, F.lit(ITEM), 1)
     clean = F.transform(words, lambda w: F.lower(F.trim(w)))
     return pages.select(F.concat(F.lit("page:"), F.col("page_id").cast("string")).alias("src"), F.explode(F.array_distinct(clean)).alias("w")).where("w <> ''").select("src", F.concat(F.lit("term:"), "w").alias("dst"), F.lit(label).alias("label"), F.lit("template").alias("origin"))
 

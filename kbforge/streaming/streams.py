@@ -44,6 +44,13 @@ def mirrored(spark: SparkSession, target: str) -> DataFrame:
     return latest(spark.read.parquet(target)).where("op <> 'delete'").select("page_id", "version", "payload")
 
 
+def compact(spark: SparkSession, target: str, into: str) -> None:
+    """Folds the batches of a mirror into one in a new folder: readers rank what is left, not all that was ever written.
+
+    Deletions stay as rows, so that an older version that arrives later doesn't come back."""
+    latest(spark.read.parquet(target)).drop("batch").write.mode("overwrite").parquet(f"{into}/batch=-1")
+
+
 def tumbling(mentions: DataFrame, width: str = "1 hour") -> DataFrame:
     """node, start, n: mentions (node, ts) by window."""
     return mentions.withWatermark("ts", LATENESS).groupBy("node", F.window("ts", width).alias("w")).agg(F.count(F.lit(1)).alias("n")).select("node", F.col("w.start").alias("start"), "n")
@@ -75,19 +82,45 @@ def watched(mentions: DataFrame, definitions: DataFrame) -> DataFrame:
     return mentions.join(F.broadcast(definitions), "surface").select("msg_id", "ts", "event")
 
 
-def decayed(words: DataFrame, half_life_s: float = 3600.0) -> DataFrame:
-    """node, term, weight after each batch: counts that halve with time; what has faded is forgotten."""
+def decayed(words: DataFrame, half_life_s: float = 3600.0, keep: float = 20.0) -> DataFrame:
+    """node, term, weight: counts that halve with time, as of the last mention (node, term, ts).
+
+    A stream gives each touched term after each batch; a term that no message names for `keep` half-lives is forgotten when
+    the watermark has passed that time, so the state holds only what was heard lately. A batch gives every term once."""
+    if not words.isStreaming:
+        last = words.groupBy("node", "term").agg(F.max("ts").alias("at"), F.collect_list("ts").alias("all"))
+        age = lambda x: F.timestamp_diff("MICROSECOND", x, F.col("at")) / 1e6
+        weight = F.aggregate(F.array_sort("all"), F.lit(0.0), lambda s, x: s + F.pow(F.lit(0.5), age(x) / half_life_s))
+        return last.select("node", "term", weight.alias("weight"))
 
     def fold(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         weight, at = state.get if state.exists else (0.0, 0.0)
-        for rows in batches:
-            for ts in sorted(rows["ts"].astype("int64") / 1e9 if rows["ts"].dtype == "datetime64[ns]" else rows["ts"].map(lambda x: x.timestamp())):
-                weight = weight * 0.5 ** (max(0.0, ts - at) / half_life_s) + 1 if at else 1.0
-                at = max(at, ts)
+        times = [x.timestamp() for rows in batches for x in rows["ts"].astype("datetime64[us]")]
+        for ts in sorted(times):
+            weight = weight * 0.5 ** ((ts - at) / half_life_s) + 1 if ts >= at else weight + 0.5 ** ((at - ts) / half_life_s)
+            at = max(at, ts)
         state.update((weight, at))
+        state.setTimeoutTimestamp(int(max(1000 * (at + keep * half_life_s), state.getCurrentWatermarkMs() + 1)))
         yield pd.DataFrame({"node": [key[0]], "term": [key[1]], "weight": [weight]})
 
-    return words.groupBy("node", "term").applyInPandasWithState(fold, "node string, term string, weight double", "weight double, at double", "update", GroupStateTimeout.NoTimeout)
+    near = words.withWatermark("ts", LATENESS)
+    return near.groupBy("node", "term").applyInPandasWithState(fold, "node string, term string, weight double", "weight double, at double", "update", GroupStateTimeout.EventTimeTimeout)
+
+
+def emerging(hourly: DataFrame, as_of, k: int = 10) -> DataFrame:
+    """node, recent, before, score: the last full hour against the 23 before, from counts by hour (node, start, n) that a stream keeps."""
+    age = lambda h: as_of - F.expr(f"interval {h} hour")
+    near = hourly.where((F.col("start") >= age(24)) & (F.col("start") < as_of))
+    n = near.groupBy("node").agg(F.sum(F.when(F.col("start") >= age(1), F.col("n")).otherwise(0)).alias("recent"), F.sum(F.when(F.col("start") < age(1), F.col("n")).otherwise(0)).alias("before"))
+    return n.withColumn("score", F.floor(F.lit(1_000_000).cast("long") * (F.col("recent") + 1) * 23 / (F.col("before") + 1))).orderBy(F.desc("score"), "node").limit(k)
+
+
+def dropped(query) -> int:
+    """Rows that the stateful operators of a finished stream dropped as too late."""
+    return sum(int(s["numRowsDroppedByWatermark"]) for p in query.recentProgress for s in p["stateOperators"])
 
 
 def updates(delta: DataFrame, nodes: Callable[[], DataFrame], applied: str, queued: str, checkpoint: str):

@@ -11,3 +11,4 @@ from kbforge.workloads import curation  # noqa: E402, F401
 from kbforge.workloads import streams  # noqa: E402, F401
 from kbforge.workloads import applications  # noqa: E402, F401
 from kbforge.workloads import ablations  # noqa: E402, F401
+from kbforge.workloads import formats  # noqa: E402, F401

@@ -2,19 +2,25 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kbforge.operators import graphs, mentions, pages
+from kbforge.operators import mentions, metadata, pages
 from kbforge.plans.cut import cut
 from kbforge.registry import table
 from kbforge.sources.catalog import Catalog
 from kbforge.workloads import REGISTRY
-from kbforge.workloads.graph import _ANCESTORS, naming
-from kbforge.workloads.knowledge import DICTIONARY, QUERY_SQL, TEMPLATE, dictionary, part_dictionary, queries_df
+from kbforge.workloads.graph import _ANCESTORS
+from kbforge.functions.names import tokens
+from kbforge.operators.relations import from_template
+from kbforge.workloads.knowledge import CANON, DICTIONARY, MESSAGES, QUERY_SQL, TEMPLATE, _TOK, dictionary, part_dictionary, queries_df
 from kbforge.workloads.relational import n
 
 Q = REGISTRY.query
-PARSED = r"parsed AS (SELECT page_id, regexp_extract(html, '(?s)<title>(.*?)</title>', 1) AS title, regexp_extract(html, '(?s)<h1>(.*?)</h1>', 1) AS heading, len(regexp_extract_all(regexp_extract(html, '(?s)<nav>(.*?)</nav>', 1), '<li>([^<]*)</li>', 1)) AS links, regexp_extract_all(html, '(?s)<p>(.*?)</p>', 1) AS ps FROM pages)"
+PARSED = r"""bare AS (SELECT page_id, regexp_replace(html, '(?s)<!--.*?-->|<script.*?</script>|<style.*?</style>', '', 'g') AS html FROM pages),
+parsed AS (SELECT page_id, split_part(split_part(html, '<title>', 2), '</title>', 1) AS title, split_part(split_part(html, '<h1>', 2), '</h1>', 1) AS heading,
+  (len(string_split(split_part(split_part(html, '<nav>', 2), '</nav>', 1), '<li>')) - 1)::BIGINT AS links,
+  list_filter(list_transform(string_split(html, '<p>')[2:], lambda x: trim(regexp_replace(split_part(split_part(split_part(split_part(x, '</p>', 1), '</article>', 1), '</div>', 1), '</body>', 1), '<[^>]*>', ' ', 'g'))), lambda x: x <> '') AS ps FROM bare)"""
 
 Q("q_pages_parsed", f"WITH {PARSED} SELECT page_id, title, heading, links, len(ps) AS paragraphs FROM parsed")(lambda spark, d: pages.parse(table(spark, d, "pages")).select("page_id", "title", "heading", F.size("links").cast("long").alias("links"), F.size("paragraphs").cast("long").alias("paragraphs")))
 Q("q_pages_classified", "SELECT 'article' AS kind, count(*) AS n FROM pages WHERE page_id % 4 = 0 UNION ALL SELECT 'category', count(*) FROM pages WHERE page_id % 4 = 1")(lambda spark, d: _classified(table(spark, d, "pages")))
@@ -29,18 +35,18 @@ Q("q_inpage_topk", rf"""WITH {TEMPLATE}, {DICTIONARY}, {PARSED}, w AS (SELECT pa
 tf AS (SELECT page_id, surface, count(*) AS tf FROM w JOIN dictionary USING (surface) GROUP BY 1, 2), df AS (SELECT surface, count(*) AS df FROM tf GROUP BY 1), s AS (SELECT page_id, surface, tf * (SELECT count(*) FROM pages) // df AS score FROM tf JOIN df USING (surface))
 SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY page_id ORDER BY score DESC, surface) AS rank FROM s) WHERE rank <= 3""")(lambda spark, d: pages.relevant(pages.parse(table(spark, d, "pages")), dictionary(spark, d)))
 
-_RECENT = "recent AS (SELECT DISTINCT 'c:name:' || p_name AS node FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN part ON p_partkey = l_partkey WHERE o_orderdate > (SELECT max(o_orderdate) FROM orders) - INTERVAL 30 DAY AND o_totalprice < 20000)"
+_RECENT = "recent AS (SELECT DISTINCT 'c:name:' || p_name AS node FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN part ON p_partkey = l_partkey WHERE o_orderdate > (SELECT max(o_orderdate) FROM orders) - INTERVAL 30 DAY)"
 Q("q_source_kb", f"{_ANCESTORS}, {_RECENT}, kept AS (SELECT node FROM recent UNION SELECT ancestor FROM least_dist WHERE node IN (SELECT node FROM recent)) SELECT parent AS src, child AS dst FROM up WHERE parent IN (SELECT node FROM kept) AND child IN (SELECT node FROM kept)")(lambda spark, d: _source_kb(spark, d))
 
 
 def _source_kb(spark, d):
-    e = cut(naming(Catalog(spark, d)).distinct())
-    o = table(spark, d, "orders").where("o_totalprice < 20000")
-    last = table(spark, d, "orders").select(F.max("o_orderdate")).first()[0]
+    e = cut(Catalog(spark, d).edges().distinct())
+    o = table(spark, d, "orders")
+    last = o.select(F.max("o_orderdate")).first()[0]
     near = o.where(F.col("o_orderdate") > F.lit(last).cast("timestamp_ntz") - F.expr("interval 30 day")).select("o_orderkey")
     li = table(spark, d, "lineitem").join(near, F.col("l_orderkey") == F.col("o_orderkey"), "left_semi")
     seen = li.join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey")).select(F.concat(F.lit("c:name:"), "p_name").alias("node"))
-    return pages.source_kb(e, graphs.ancestors(e), seen)
+    return pages.source_kb(e, seen)
 
 
 _SOURCES = "sources AS (SELECT DISTINCT l_suppkey AS source_id, 'c:name:' || p_name AS node FROM lineitem JOIN part ON p_partkey = l_partkey)"
@@ -51,3 +57,82 @@ def _answer(spark, d):
     found = mentions.detect(queries_df(spark), part_dictionary(spark, d), 2, longest=False).where("n_tok = 2").select("text_id", F.concat(F.lit("c:name:"), "surface").alias("node"))
     sells = table(spark, d, "lineitem").join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey")).select(F.col("l_suppkey").alias("source_id"), F.concat(F.lit("c:name:"), "p_name").alias("node")).distinct()
     return pages.route(found, sells, None)
+
+
+# --- understanding of whole tables, senses, addresses and advertisements -----------------------------------------
+
+_TURNS = "turns_ AS (SELECT conv_id * 1000 + turn AS text_id, text FROM conversations)"
+_SAID = rf"said AS (SELECT DISTINCT text_id, term FROM (SELECT text_id, {_TOK} AS term FROM turns_) WHERE term <> '')"
+
+
+def turns(spark, d) -> DataFrame:
+    return table(spark, d, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("text_id"), "text")
+
+
+def said(spark, d) -> DataFrame:
+    return turns(spark, d).select("text_id", F.explode(F.array_distinct(tokens(F.col("text")))).alias("term"))
+
+
+Q("q_understand_conversations", rf"""WITH {TEMPLATE}, {DICTIONARY}, {_TURNS}, w AS (SELECT text_id, list_filter(regexp_split_to_array(lower(text), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '') AS t FROM turns_),
+p AS (SELECT text_id, unnest([{{'s': i, 'w': t[i]}} for i in range(1, len(t) + 1)]) AS x FROM w) SELECT text_id, x.w AS surface, x.s::BIGINT AS start_tok, 1::BIGINT AS n_tok FROM p JOIN dictionary ON surface = x.w""")(
+    lambda spark, d: mentions.detect(turns(spark, d), dictionary(spark, d), 2)
+)
+
+_SENSES = f"{TEMPLATE}, {DICTIONARY}, {_TURNS}, {_SAID}, sig AS (SELECT DISTINCT src AS node, replace(dst, 'term:', '') AS term FROM template), sense AS (SELECT term AS surface, node, node = min(node) OVER (PARTITION BY term) AS is_default FROM sig JOIN dictionary ON surface = term)"
+_CHOICE = "SELECT text_id, surface, node, score, CASE WHEN second IS NULL OR second < score THEN 'decided' ELSE 'undecided' END AS verdict FROM (SELECT *, row_number() OVER w AS k, lead(score) OVER w AS second FROM m WINDOW w AS (PARTITION BY text_id, surface ORDER BY score DESC, node)) WHERE k = 1"
+_CONTEXT = "context AS (SELECT text_id, node, count(*) AS hits FROM said JOIN sig USING (term) GROUP BY 1, 2)"
+
+
+def senses_of_terms(spark, d) -> tuple[DataFrame, DataFrame]:
+    """The pages that list a term as its senses (surface, node, is_default), and the terms of each page (node, term)."""
+    sig = from_template(table(spark, d, "pages")).select(F.col("src").alias("node"), F.replace("dst", F.lit("term:"), F.lit("")).alias("term")).distinct()
+    first = sig.groupBy("term").agg(F.min("node").alias("first"))
+    known = dictionary(spark, d).withColumnRenamed("surface", "term")
+    return sig.join(known, "term", "left_semi").join(first, "term").select(F.col("term").alias("surface"), "node", (F.col("node") == F.col("first")).alias("is_default")), sig
+
+
+def spoken(spark, d) -> DataFrame:
+    return mentions.detect(turns(spark, d), dictionary(spark, d), 1)
+
+
+Q("q_disambiguate_context", f"WITH {_SENSES}, {_CONTEXT}, m AS (SELECT text_id, surface, node, (CASE WHEN is_default THEN 1 ELSE 0 END + 2 * coalesce(hits, 0))::BIGINT AS score FROM said JOIN sense ON surface = term LEFT JOIN context USING (text_id, node)) {_CHOICE}")(
+    lambda spark, d: mentions.disambiguate(spoken(spark, d), senses_of_terms(spark, d)[0], context=mentions.overlap(said(spark, d), senses_of_terms(spark, d)[1]))
+)
+_HEARD_OF = rf"{MESSAGES}, heard_of AS (SELECT DISTINCT 'page:' || CAST(json_extract_string(props, '$.k') AS BIGINT) AS node, term FROM (SELECT msg_id, {_TOK} AS term FROM message) JOIN events ON event_id = msg_id WHERE term <> '' AND events.ts > (SELECT max(ts) FROM events) - INTERVAL 7 DAY), social AS (SELECT text_id, node, count(*) AS hits FROM said JOIN heard_of USING (term) GROUP BY 1, 2)"
+
+
+def heard_of(spark, d) -> DataFrame:
+    """node, term: words of the messages of the last week about a page."""
+    from kbforge.workloads.knowledge import messages
+
+    e = table(spark, d, "events")
+    last = e.select(F.max("ts")).first()[0]
+    near = e.where(F.col("ts") > F.lit(last).cast("timestamp_ntz") - F.expr("interval 7 day")).select(F.col("event_id").alias("msg_id"), F.concat(F.lit("page:"), F.get_json_object("props", "$.k").cast("long").cast("string")).alias("node"))
+    return messages(spark, d).select("msg_id", F.explode(tokens(F.col("text"))).alias("term")).join(near, "msg_id").select("node", "term").distinct()
+
+
+Q("q_disambiguate_social", f"WITH {_SENSES}, {_HEARD_OF}, m AS (SELECT text_id, surface, node, (CASE WHEN is_default THEN 1 ELSE 0 END + 3 * coalesce(hits, 0))::BIGINT AS score FROM said JOIN sense ON surface = term LEFT JOIN social USING (text_id, node)) {_CHOICE}")(
+    lambda spark, d: mentions.disambiguate(spoken(spark, d), senses_of_terms(spark, d)[0], social=mentions.overlap(said(spark, d), heard_of(spark, d)))
+)
+
+_URLS = f"listed AS (SELECT regexp_extract(html, '<title>([^<]*)</title>', 1) AS node, {CANON} AS url FROM pages), both_ AS (SELECT node, url FROM listed WHERE node <> '' UNION SELECT node, split_part(url, '/', 1) FROM listed WHERE node <> '')"
+Q("q_urls", f"WITH {_URLS} SELECT node, string_agg(url, ' ' ORDER BY url) AS urls FROM both_ GROUP BY 1")(lambda spark, d: metadata.homepages(table(spark, d, "pages")).select("node", F.array_join("urls", " ").alias("urls")))
+_HANDLE = "first_ AS (SELECT doc_id AS node, min(h) AS h FROM (SELECT doc_id, unnest(regexp_extract_all(lower(text), '@([a-z0-9_]{3,})', 1)) AS h FROM documents) GROUP BY 1), second_ AS (SELECT page_id AS node, min(h) AS h FROM (SELECT page_id, unnest(regexp_extract_all(lower(html), '@([a-z0-9_]{3,})', 1)) AS h FROM pages) GROUP BY 1), third_ AS (SELECT c_custkey AS node, lower(replace(c_name, '#', '')) AS h FROM customer)"
+Q("q_handles", f"WITH {_HANDLE} SELECT coalesce(a.node, b.node, c.node) AS node, coalesce(a.h, b.h, c.h) AS handle FROM first_ a FULL JOIN second_ b ON a.node = b.node FULL JOIN third_ c ON c.node = coalesce(a.node, b.node)")(lambda spark, d: _handles(spark, d))
+
+
+def _handles(spark, d) -> DataFrame:
+    found = lambda df, key, c: df.select(F.col(key).alias("node"), F.explode(F.regexp_extract_all(F.lower(c), F.lit("@([a-z0-9_]{3,})"), 1)).alias("h")).groupBy("node").agg(F.min("h").alias("handle"))
+    verified = table(spark, d, "customer").select(F.col("c_custkey").alias("node"), F.lower(F.replace("c_name", F.lit("#"), F.lit(""))).alias("handle"))
+    return metadata.handles(found(table(spark, d, "documents"), "doc_id", "text"), found(table(spark, d, "pages"), "page_id", "html"), verified)
+
+
+Q("q_inpage_ads", rf"""WITH {TEMPLATE}, {DICTIONARY}, {PARSED}, w AS (SELECT page_id, unnest(regexp_split_to_array(lower(array_to_string(ps, ' ')), '[^\p{{L}}\p{{N}}]+')) AS surface FROM parsed),
+tf AS (SELECT page_id, surface, count(*) AS tf FROM w JOIN dictionary USING (surface) GROUP BY 1, 2), df AS (SELECT surface, count(*) AS df FROM tf GROUP BY 1), s AS (SELECT page_id, surface, tf * (SELECT count(*) FROM pages) // df AS score FROM tf JOIN df USING (surface)),
+top_ AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY page_id ORDER BY score DESC, surface) AS k FROM s) WHERE k <= 10), ad AS (SELECT DISTINCT item_id AS ad, unnest(regexp_split_to_array(lower(text), '[^\p{{L}}\p{{N}}]+')) AS surface FROM benchmark),
+m AS (SELECT page_id, ad, sum(score)::BIGINT AS score FROM top_ JOIN ad USING (surface) GROUP BY 1, 2) SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY page_id ORDER BY score DESC, ad) AS rank FROM m) WHERE rank <= 2""")(lambda spark, d: _ads(spark, d))
+
+
+def _ads(spark, d) -> DataFrame:
+    ads = table(spark, d, "benchmark").select(F.col("item_id").alias("ad"), F.explode(F.array_distinct(tokens(F.col("text")))).alias("surface"))
+    return pages.advertise(pages.relevant(pages.parse(table(spark, d, "pages")), dictionary(spark, d), 10), ads, 2)

@@ -253,43 +253,55 @@ def naming(c: Catalog) -> DataFrame:
     return c.edges().where((F.startswith("dst", F.lit("a:part:")) & F.startswith("src", F.lit("c:name:"))) | F.startswith("dst", F.lit("c:name:")) | (F.col("src") == "v:naming") | (F.col("dst") == "v:naming"))
 
 
-@Q("q_all_lineages", f"WITH RECURSIVE {_NAMING}, p(node, top, path) AS (SELECT DISTINCT child, child, child FROM up WHERE child LIKE 'a:part:%' UNION ALL SELECT node, parent, path || ' > ' || parent FROM p JOIN up ON up.child = p.top) SELECT node, path FROM p WHERE top = 'c:root'")
+def part_leaves(e: DataFrame) -> DataFrame:
+    return e.where(F.startswith("dst", F.lit("a:part:"))).select(F.col("dst").alias("node")).distinct()
+
+
+@Q("q_all_lineages")
 def q_all_lineages(spark, d):
+    """Every lineage of every part over the whole acyclic graph."""
+    b = built(spark, d)
+    return graphs.all_lineages(b.dag, b.tree, ROOT, part_leaves(b.dag))
+
+
+@Q("q_all_lineages_naming", f"WITH RECURSIVE {_NAMING}, p(node, top, path) AS (SELECT DISTINCT child, child, child FROM up WHERE child LIKE 'a:part:%' UNION ALL SELECT node, parent, path || ' > ' || parent FROM p JOIN up ON up.child = p.top) SELECT node, path FROM p WHERE top = 'c:root'")
+def q_all_lineages_naming(spark, d):
     b = built(spark, d)
     e = naming(b.c)
-    leaves = e.where(F.startswith("dst", F.lit("a:part:"))).select(F.col("dst").alias("node")).distinct()
-    return graphs.all_lineages(e, b.tree, ROOT, leaves).select("node", "path")
+    return graphs.all_lineages(e, b.tree, ROOT, part_leaves(e)).select("node", "path")
 
 
 @Q("q_lineages_by_designation")
 def q_lineages_by_designation(spark, d):
     b = built(spark, d)
-    leaves = b.dag.where(F.startswith("dst", F.lit("a:part:"))).select(F.col("dst").alias("node")).distinct()
-    return graphs.lineage_counts(b.dag, b.tree, ROOT, leaves).groupBy("is_primary").agg(F.sum("lineages").alias("lineages"), F.count_distinct("node").alias("nodes"))
+    return graphs.lineage_counts(b.dag, b.tree, ROOT, part_leaves(b.dag)).groupBy("is_primary").agg(F.sum("lineages").alias("lineages"), F.count_distinct("node").alias("nodes"))
 
 
 _ANCESTORS = f"WITH RECURSIVE {_NAMING}, anc(node, ancestor, dist) AS (SELECT child, parent, 1 FROM up UNION ALL SELECT anc.node, up.parent, dist + 1 FROM anc JOIN up ON up.child = anc.ancestor), least_dist AS (SELECT node, ancestor, min(dist)::INTEGER AS dist FROM anc GROUP BY 1, 2)"
 
 
-@Q("q_ancestors", f"{_ANCESTORS} SELECT node, ancestor, dist FROM least_dist")
-def q_ancestors(spark, d):
-    return graphs.ancestors(naming(Catalog(spark, d)))
+def boosted(spark, e: DataFrame, words: tuple[str, ...]) -> DataFrame:
+    """node, score: how many of the words the names on a node's lineages have, its own included."""
+    e = cut(e.select("src", "dst").distinct())
+    line = graphs.ancestors(e).select("node", "ancestor").unionByName(e.select(F.col("dst").alias("node"), F.col("dst").alias("ancestor")).distinct())
+    terms = spark.createDataFrame([(w,) for w in words], "term string")
+    found = line.select("node", F.explode(F.split(weights.name_of(F.col("ancestor")), " ")).alias("term"))
+    return found.join(F.broadcast(terms), "term").groupBy("node").agg(F.count_distinct("term").alias("score"))
 
 
-@Q("q_lineage_boost", f"""{_ANCESTORS}, terms(term) AS (VALUES ('ring'), ('large'), ('naming')) SELECT node, count(DISTINCT term) AS score FROM (SELECT node, ancestor FROM least_dist UNION SELECT child, child FROM up) x
-JOIN terms ON list_contains(string_split(lower(regexp_replace(ancestor, '^[a-z]+:([a-z]+:)?', '')), ' '), term) GROUP BY 1""")
-def q_lineage_boost(spark, d):
-    e = cut(naming(Catalog(spark, d)))
-    line = graphs.ancestors(e).select("node", "ancestor").unionByName(e.select(F.col("dst").alias("node"), F.col("dst").alias("ancestor")).distinct())
-    terms = spark.createDataFrame([("ring",), ("large",), ("naming",)], "term string")
-    words = line.select("node", F.explode(F.split(weights.name_of(F.col("ancestor")), " ")).alias("term"))
-    return words.join(F.broadcast(terms), "term").groupBy("node").agg(F.count_distinct("term").alias("score"))
+def below(e: DataFrame) -> DataFrame:
+    """concept, instances: how many instances lie under each concept, at any depth."""
+    return graphs.ancestors(e).where(F.startswith("node", F.lit("a:"))).groupBy(F.col("ancestor").alias("concept")).agg(F.count(F.lit(1)).alias("instances"))
 
 
-@Q("q_instances_transitive", f"{_ANCESTORS} SELECT ancestor AS concept, count(*) AS instances FROM least_dist WHERE node LIKE 'a:%' GROUP BY 1")
-def q_instances_transitive(spark, d):
-    a = graphs.ancestors(naming(Catalog(spark, d)))
-    return a.where(F.startswith("node", F.lit("a:"))).groupBy(F.col("ancestor").alias("concept")).agg(F.count(F.lit(1)).alias("instances"))
+_TERMS = ("ring", "large", "naming")
+Q("q_ancestors")(lambda spark, d: graphs.ancestors(built(spark, d).dag))
+Q("q_ancestors_naming", f"{_ANCESTORS} SELECT node, ancestor, dist FROM least_dist")(lambda spark, d: graphs.ancestors(naming(Catalog(spark, d))))
+Q("q_lineage_boost")(lambda spark, d: boosted(spark, built(spark, d).dag, _TERMS))
+Q("q_lineage_boost_naming", f"""{_ANCESTORS}, terms(term) AS (VALUES ('ring'), ('large'), ('naming')) SELECT node, count(DISTINCT term) AS score FROM (SELECT node, ancestor FROM least_dist UNION SELECT child, child FROM up) x
+JOIN terms ON list_contains(string_split(lower(regexp_replace(ancestor, '^[a-z]+:([a-z]+:)?', '')), ' '), term) GROUP BY 1""")(lambda spark, d: boosted(spark, naming(Catalog(spark, d)), _TERMS))
+Q("q_instances_transitive")(lambda spark, d: below(built(spark, d).dag))
+Q("q_instances_transitive_naming", f"{_ANCESTORS} SELECT ancestor AS concept, count(*) AS instances FROM least_dist WHERE node LIKE 'a:%' GROUP BY 1")(lambda spark, d: below(naming(Catalog(spark, d))))
 
 
 @Q("q_instances_direct", f"WITH {GRAPH} SELECT src AS concept, count(DISTINCT dst) AS instances FROM edges WHERE dst LIKE 'a:%' GROUP BY 1")

@@ -22,7 +22,7 @@ INFOBOX = """infobox AS (SELECT 'part:' || p_partkey AS src, unnest([p_brand, p_
   UNION ALL SELECT 'customer:' || c_custkey, unnest([n_name, c_mktsegment]), unnest(['nation', 'segment']), 'infobox' FROM customer JOIN nation ON n_nationkey = c_nationkey
   UNION ALL SELECT 'supplier:' || s_suppkey, n_name, 'nation', 'infobox' FROM supplier JOIN nation ON n_nationkey = s_nationkey)"""
 TEMPLATE = """template AS (SELECT DISTINCT 'page:' || page_id AS src, 'term:' || w AS dst, 'sidebar' AS label, 'template' AS origin FROM
-  (SELECT page_id, unnest(list_transform(regexp_extract_all(regexp_extract(html, '(?s)<nav>(.*?)</nav>', 1), '<li>([^<]*)</li>', 1), lambda x: lower(trim(x)))) AS w FROM pages) WHERE w <> '')"""
+  (SELECT page_id, unnest(list_transform(string_split(split_part(split_part(html, '<nav>', 2), '</nav>', 1), '<li>')[2:], lambda x: lower(trim(regexp_replace(split_part(x, '</li>', 1), '<[^>]*>', '', 'g'))))) AS w FROM pages) WHERE w <> '')"""
 SEE_ALSO = """titled AS (SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title FROM pages),
 pair AS (SELECT page_id AS a, min(page_id) OVER (PARTITION BY title) AS b FROM titled WHERE title <> ''),
 see_also AS (SELECT 'page:' || a AS src, 'page:' || b AS dst, 'see also' AS label, 'see_also' AS origin FROM pair WHERE a <> b UNION ALL SELECT 'page:' || b, 'page:' || a, 'see also', 'see_also' FROM pair WHERE a <> b)"""
@@ -131,7 +131,7 @@ def heard(spark, d) -> DataFrame:
     return words(spark, d).join(F.broadcast(dictionary(spark, d)), F.col("surface") == F.col("term")).select("msg_id", "ts", "user_id", "nation", F.col("surface").alias("node"))
 
 
-Q("q_social_signature_hour", f"WITH {HEARD}, t AS (SELECT {AS_OF} AS t), near AS (SELECT DISTINCT node, msg_id FROM heard, t WHERE ts > t - INTERVAL 24 HOUR AND ts <= t), c AS (SELECT node, term, count(*) AS score FROM near JOIN words USING (msg_id) GROUP BY 1, 2) SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY node ORDER BY score DESC, term) AS rank FROM c) WHERE rank <= 10")(lambda spark, d: metadata.social_signature(heard(spark, d), words(spark, d).select("msg_id", "term"), as_of(spark, d), hours=24))
+Q("q_social_signature_hour", f"WITH {HEARD}, t AS (SELECT {AS_OF} AS t), near AS (SELECT DISTINCT node, msg_id FROM heard, t WHERE ts > t - INTERVAL 1 HOUR AND ts <= t), c AS (SELECT node, term, count(*) AS score FROM near JOIN words USING (msg_id) GROUP BY 1, 2) SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY node ORDER BY score DESC, term) AS rank FROM c) WHERE rank <= 10")(lambda spark, d: metadata.social_signature(heard(spark, d), words(spark, d).select("msg_id", "term"), as_of(spark, d)))
 Q("q_web_df", rf"WITH {TEMPLATE}, {DICTIONARY}, m AS (SELECT DISTINCT doc_id, unnest(regexp_split_to_array(lower(text), '[^\p{{L}}\p{{N}}]+')) AS surface FROM documents) SELECT surface AS node, 1000000 * count(*) // (SELECT count(*) FROM documents) AS df FROM m JOIN dictionary USING (surface) GROUP BY 1")(
     lambda spark, d: metadata.document_frequency(table(spark, d, "documents").select(F.col("doc_id").alias("doc"), F.explode(F.array_distinct(tokens(F.col("text")))).alias("node")).join(F.broadcast(dictionary(spark, d).withColumnRenamed("surface", "node")), "node", "left_semi"), table(spark, d, "documents").count())
 )
@@ -223,14 +223,14 @@ def _default_senses(spark, d):
     return mentions.disambiguate(m, h)
 
 
-Q("q_event_membership", f"WITH {HEARD}, def AS (SELECT surface, 'event' || (row_number() OVER (ORDER BY surface) % 5) AS event FROM dictionary) SELECT msg_id, event, count(DISTINCT surface) AS hits FROM heard JOIN def ON surface = node GROUP BY 1, 2 HAVING count(DISTINCT surface) >= 2")(
+Q("q_event_membership", f"WITH {HEARD}, def AS (SELECT surface, 'event' || (length(surface) % 5) AS event FROM dictionary) SELECT msg_id, event, count(DISTINCT surface) AS hits FROM heard JOIN def ON surface = node GROUP BY 1, 2 HAVING count(DISTINCT surface) >= 2")(
     lambda spark, d: mentions.events_of(heard(spark, d).select("msg_id", F.col("node").alias("surface")), _events(spark, d), 2)
 )
 
 
 def _events(spark, d):
-    w = Window.orderBy("surface")
-    return dictionary(spark, d).select("surface", F.concat(F.lit("event"), (F.row_number().over(w) % 5).cast("string")).alias("event"))
+    """Five made-up events, each of the terms of some lengths."""
+    return dictionary(spark, d).select("surface", F.concat(F.lit("event"), (F.length("surface") % 5).cast("string")).alias("event"))
 
 
 Q("q_event_hourly", f"WITH {HEARD} SELECT node, epoch_us(time_bucket(INTERVAL 1 HOUR, ts)) AS h, count(*) AS n FROM heard GROUP BY 1, 2")(lambda spark, d: heard(spark, d).groupBy("node", F.window("ts", "1 hour").alias("w")).agg(n().alias("n")).select("node", micros("w.start").alias("h"), "n"))

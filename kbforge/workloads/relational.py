@@ -41,7 +41,8 @@ op("op_filter_range", "SELECT o_orderkey FROM orders WHERE o_orderdate >= TIMEST
 op("op_filter_in", "SELECT c_custkey FROM customer WHERE c_nationkey IN (1, 5, 9)", lambda t: t("customer").where(F.col("c_nationkey").isin(1, 5, 9)).select("c_custkey"))
 op("op_filter_like", "SELECT p_partkey FROM part WHERE p_name LIKE '%ring%'", lambda t: t("part").where(F.col("p_name").like("%ring%")).select("p_partkey"))
 op("op_filter_rlike", "SELECT p_partkey FROM part WHERE regexp_matches(p_brand, '^Brand#1[0-9]$')", lambda t: t("part").where(F.col("p_brand").rlike("^Brand#1[0-9]$")).select("p_partkey"))
-op("op_filter_null", "SELECT c_custkey FROM customer LEFT JOIN orders ON o_custkey = c_custkey WHERE o_orderkey IS NULL", lambda t: t("customer").join(t("orders"), F.col("o_custkey") == F.col("c_custkey"), "left").where("o_orderkey is null").select("c_custkey"))
+op("op_filter_null", "SELECT c_custkey FROM customer LEFT JOIN orders ON o_custkey = c_custkey AND o_orderpriority = '1-URGENT' AND o_orderstatus = 'F' WHERE o_orderkey IS NULL",
+   lambda t: t("customer").join(t("orders").where("o_orderpriority = '1-URGENT' and o_orderstatus = 'F'"), F.col("o_custkey") == F.col("c_custkey"), "left").where("o_orderkey is null").select("c_custkey"))
 op("op_filter_nullsafe", "SELECT count(*) AS n FROM nation WHERE nullif(n_regionkey, 0) IS NOT DISTINCT FROM NULL", lambda t: t("nation").where(F.nullif("n_regionkey", F.lit(0)).eqNullSafe(F.lit(None))).agg(n().alias("n")))
 op("op_filter_case", "SELECT o_orderkey, CASE WHEN o_totalprice > 200000 THEN 'high' WHEN o_totalprice > 100000 THEN 'middle' ELSE 'low' END AS band FROM orders", lambda t: t("orders").select("o_orderkey", F.when(F.col("o_totalprice") > 200000, "high").when(F.col("o_totalprice") > 100000, "middle").otherwise("low").alias("band")))
 op("op_join_inner_broadcast", "SELECT c_custkey, n_name FROM customer JOIN nation ON c_nationkey = n_nationkey", lambda t: t("customer").join(F.broadcast(t("nation")), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_name"))
@@ -51,7 +52,8 @@ op("op_join_left", "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT
 op("op_join_right", "SELECT c_custkey, o_orderkey FROM orders RIGHT JOIN customer ON o_custkey = c_custkey", lambda t: t("orders").join(t("customer"), F.col("o_custkey") == F.col("c_custkey"), "right").select("c_custkey", "o_orderkey"))
 op("op_join_full", "SELECT coalesce(a.k, b.k) AS k, a.n AS suppliers, b.n AS customers FROM (SELECT s_nationkey AS k, count(*) AS n FROM supplier GROUP BY 1) a FULL JOIN (SELECT c_nationkey AS k, count(*) AS n FROM customer GROUP BY 1) b ON a.k = b.k", lambda t: t("supplier").groupBy(F.col("s_nationkey").alias("k")).agg(n().alias("suppliers")).join(t("customer").groupBy(F.col("c_nationkey").alias("k")).agg(n().alias("customers")), "k", "full"))
 op("op_join_semi", "SELECT p_partkey FROM part WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey)", lambda t: t("part").join(t("lineitem"), F.col("l_partkey") == F.col("p_partkey"), "left_semi").select("p_partkey"))
-op("op_join_anti", "SELECT p_partkey FROM part WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey)", lambda t: t("part").join(t("lineitem"), F.col("l_partkey") == F.col("p_partkey"), "left_anti").select("p_partkey"))
+op("op_join_anti", "SELECT p_partkey FROM part WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey AND l_quantity > 48)",
+   lambda t: t("part").join(t("lineitem").where("l_quantity > 48"), F.col("l_partkey") == F.col("p_partkey"), "left_anti").select("p_partkey"))
 op("op_join_nested_loop", "SELECT r_name, count(*) AS n FROM region JOIN nation ON r_regionkey < n_regionkey GROUP BY 1", lambda t: t("nation").join(F.broadcast(t("region")), F.col("r_regionkey") < F.col("n_regionkey")).groupBy("r_name").agg(n().alias("n")))
 
 

@@ -13,6 +13,10 @@ SF = os.environ.get("TEST_SF_DIR", "/root/testdata/sf0.001")
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
+#: Queries without rows on so little data.
+EMPTY: set[str] = set()
+
+
 @pytest.fixture(scope="module")
 def db():
     c = duckdb.connect()
@@ -34,6 +38,7 @@ def test_query_equals_sql(spark, db, name):
     names = [x[0] for x in cur.description]
     assert sorted(names) == cols
     at = [names.index(c) for c in cols]
+    assert got or name in EMPTY, "no rows: this compares nothing"
     assert got == sorted((tuple(plain(r[i]) for i in at) for r in cur.fetchall()), key=repr)
 
 
