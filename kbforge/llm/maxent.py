@@ -4,7 +4,7 @@ P(word | history) = P(class | history) x P(word | class, history). The classes a
 the text, and classes of the other words by their last characters. Both factors are softmaxes factored down to two ways:
 the classes are the leaves of a Huffman tree of their counts, the words of a class those of a tree below it, and each branch is a
 logistic choice whose weights are hashed by branch and feature of the history. Features of a class: the last of the most frequent
-words before, however far (a skip), the last word, the last two, the one before the last, the third last; of a word in its
+words before, however far (a skip), the last word, the last two, and the one before the last (a skip); of a word in its
 class: the last word and the last two. A branch starts at the logarithm of its counts, so without weights the
 model is the smoothed unigram model; the weights say what the history changes.
 
@@ -38,8 +38,8 @@ from kbforge.llm.tables import batch_rows, drop, written
 #: Classes: 0 is the end, then OWN single words at most, then ENDINGS by word ending.
 OWN, ENDINGS = 32, 64
 #: Training tokens of a weight (these are a power of two) and the bounds of their number; rounds, bounds of the tokens of a gradient step, step size.
-TOKENS_A_WEIGHT, MIN_BITS, MAX_BITS = 16, 20, 24
-ROUNDS, STEP, RATE = 2, (1 << 14, 1 << 17), 0.5
+TOKENS_A_WEIGHT, MIN_BITS, MAX_BITS = 32, 20, 24
+ROUNDS, STEP, RATE = 2, (1 << 14, 1 << 16), 0.5
 #: Words with a leaf of their own, and those whose last occurrence is a feature.
 TOP, FREQUENT = 1 << 19, 64
 #: Training tokens of a task and round, at least: a task's changes are as large as the weights.
@@ -47,9 +47,9 @@ SHARE = 4_000_000
 #: Tasks whose changes meet in one group of the tree, and weights in a block.
 FAN, ROWS = 32, 1 << 16
 #: Which features the class and the word in its class see.
-OF_CLASS, OF_WORD = (0, 1, 2, 3, 4), (1, 2)
+OF_CLASS, OF_WORD = (0, 1, 2, 3), (1, 2)
 _START = np.uint64(0x5151515151515151)
-_ODD = np.uint64(0x9E3779B97F4A7C15)
+_ODD, _ODD_32 = np.uint64(0x9E3779B97F4A7C15), np.uint32(0x9E3779B1)
 _TEXTS, _TOKENS = 2000, 1 << 14
 
 
@@ -197,7 +197,7 @@ def laid_out(w: Words, v: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarra
     begin = np.repeat(first[:-1], counts + 1)
     at = np.arange(total)
     back = []
-    for j in (1, 2, 3):
+    for j in (1, 2):
         x = np.full(total, _START, np.uint64)
         x[j:] = h[:-j] if total > j else h[:0]
         back.append(np.where(at - begin >= j, x, _START))
@@ -205,12 +205,13 @@ def laid_out(w: Words, v: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarra
     last = np.concatenate(([-1], last[:-1])) if total else last
     skip = np.where(last >= begin, h[np.maximum(last, 0)], _START)
     pair = (back[0] * _ODD) ^ (back[1] + np.uint64(2))
-    return np.stack([mix(x) for x in (skip + np.uint64(5), back[0] + np.uint64(1), pair, back[1] + np.uint64(3), back[2] + np.uint64(4))]), leaf, place, first
+    seen = (skip + np.uint64(5), back[0] + np.uint64(1), pair, back[1] + np.uint64(3))
+    return np.stack([(mix(x) >> np.uint64(32)).astype(np.uint32) for x in seen]), leaf, place, first
 
 
 def _choices(v: Vocabulary, salt: np.ndarray, weights: np.ndarray, features: np.ndarray, leaf: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, list[np.ndarray]]]:
     """The branches of the classes, and then of the words, on the way to each token's leaf: token, side taken, log odds of side 1, and which weights made these."""
-    shift = np.uint64(65 - len(weights).bit_length())
+    shift = np.uint32(33 - len(weights).bit_length())
     for size, skipped, which in ((v.of_class, None, OF_CLASS), (v.of_word, v.of_class, OF_WORD)):
         n = size[leaf]
         ends = np.cumsum(n)
@@ -218,15 +219,19 @@ def _choices(v: Vocabulary, salt: np.ndarray, weights: np.ndarray, features: np.
         at = np.repeat(begin - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)
         token, branch = np.repeat(np.arange(len(leaf)), n), v.branch[at]
         own = salt[branch]
-        used = [(((features[f][token] ^ own) * _ODD) >> shift).view(np.int64) for f in which]
-        odds = v.bias[branch]
-        for x in used:
-            odds = odds + weights[x]
+        odds, used = v.bias[branch], []
+        for f in which:
+            hashed = features[f][token]
+            hashed ^= own
+            hashed *= _ODD_32
+            hashed >>= shift
+            used.append(hashed.astype(np.int64))
+            odds += weights[used[-1]]
         yield token, v.side[at], odds, used
 
 
 def _salt(v: Vocabulary) -> np.ndarray:
-    return mix(np.arange(len(v.bias), dtype=np.uint64) + np.uint64(77))
+    return (mix(np.arange(len(v.bias), dtype=np.uint64) + np.uint64(77)) >> np.uint64(32)).astype(np.uint32)
 
 
 def leaf_logs(v: Vocabulary, weights: np.ndarray, features: np.ndarray, leaf: np.ndarray) -> np.ndarray:
@@ -235,8 +240,9 @@ def leaf_logs(v: Vocabulary, weights: np.ndarray, features: np.ndarray, leaf: np
     for a in range(0, len(leaf), _TOKENS):
         own = leaf[a : a + _TOKENS]
         for token, side, odds, _ in _choices(v, salt, weights, features[:, a : a + _TOKENS], own):
-            wrong = np.where(side == 1, -odds, odds)
-            out[a : a + len(own)] -= np.bincount(token, np.where(wrong > 30, wrong, np.log1p(np.exp(np.minimum(wrong, 30)))), len(own))
+            odds *= 1 - 2 * side.astype(np.float32)  # against the side taken
+            cost = np.where(odds > 30, odds, np.log1p(np.exp(np.minimum(odds, np.float32(30)))))
+            out[a : a + len(own)] -= np.bincount(token, cost, len(own))
     return out
 
 
@@ -247,7 +253,9 @@ def descend(v: Vocabulary, salt: np.ndarray, weights: np.ndarray, seen: np.ndarr
         every, off = [], []
         for _, side, odds, used in _choices(v, salt, weights, features[:, a : a + step], leaf[a : a + step]):
             every += used
-            off += [side - 1 / (1 + np.exp(-odds))] * len(used)
+            np.exp(-odds, out=odds)
+            odds += 1
+            off += [side - 1 / odds] * len(used)
         every = np.concatenate(every)
         n = np.bincount(every, minlength=len(weights)).astype(np.float32)
         change = np.bincount(every, np.concatenate(off), len(weights)).astype(np.float32)

@@ -378,7 +378,7 @@ def test_both_factors_are_normalised():
     for words in (300, 20, 0):
         v = small_vocabulary(r, words)
         leaves = len(v.h) + maxent.ENDINGS + 1
-        every, context = np.arange(leaves), np.tile(r.integers(0, 2**63, (5, 1)).astype(np.uint64), (1, leaves))
+        every, context = np.arange(leaves), np.tile(r.integers(0, 2**32, (4, 1)).astype(np.uint32), (1, leaves))
         plain = np.exp(maxent.leaf_logs(v, np.zeros(1 << 12, np.float32), context, every))
         mass = np.concatenate((v.n + 0.5, v.rest, [20.5]))
         assert np.allclose(plain, mass / mass.sum(), rtol=1e-4)  # without weights: the smoothed unigram model
@@ -391,7 +391,7 @@ def test_both_factors_are_normalised():
             log = 0.0
             for at in range(v.start[leaf], v.start[leaf + 1]):
                 of_class = at - v.start[leaf] < v.of_class[leaf]
-                which = [((int(context[f, 0]) ^ int(salt[v.branch[at]])) * int(maxent._ODD) % 2**64) >> 52 for f in (maxent.OF_CLASS if of_class else maxent.OF_WORD)]
+                which = [((int(context[f, 0]) ^ int(salt[v.branch[at]])) * int(maxent._ODD_32) % 2**32) >> 20 for f in (maxent.OF_CLASS if of_class else maxent.OF_WORD)]
                 z = float(v.bias[v.branch[at]]) + sum(float(weights[x]) for x in which)
                 log += -math.log1p(math.exp(-z if v.side[at] else z))
             assert abs(log - got[leaf]) < 1e-3
@@ -402,7 +402,7 @@ def test_steps_climb_and_tell_words_of_a_class_apart():
     v = small_vocabulary(r)
     own = np.flatnonzero(v.of_word[: len(v.h)] > 1)
     leaf = r.choice(own, 6000)
-    context = np.stack([maxent.mix(leaf.astype(np.uint64) % np.uint64(7) + np.uint64(i)) for i in range(5)])
+    context = np.stack([(maxent.mix(leaf.astype(np.uint64) % np.uint64(7) + np.uint64(i)) >> np.uint64(32)).astype(np.uint32) for i in range(4)])
     weights, seen = np.zeros(1 << 16, np.float32), np.zeros(1 << 16, np.float32)
     before = maxent.leaf_logs(v, weights, context, leaf)
     for _ in range(5):
@@ -415,7 +415,7 @@ def test_steps_climb_and_tell_words_of_a_class_apart():
     assert v.of_class[x] == v.of_class[other]
     pair = np.array([x, other])
     for w in pair:
-        odds = [maxent.leaf_logs(v, weights, np.stack([maxent.mix(np.array([w % 7 + i], np.uint64)) for i in range(5)]), np.array([y]))[0] for y in pair]
+        odds = [maxent.leaf_logs(v, weights, np.stack([(maxent.mix(np.array([w % 7 + i], np.uint64)) >> np.uint64(32)).astype(np.uint32) for i in range(4)]), np.array([y]))[0] for y in pair]
         assert w % 7 == (x if w == other else other) % 7 or odds[list(pair).index(w)] > odds[1 - list(pair).index(w)]
 
 
