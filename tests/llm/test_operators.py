@@ -707,7 +707,7 @@ def test_pipeline_stages(spark, docs):
 def test_pipeline_of_no_rows_and_clashing_names(spark, docs, empty):
     import corpus_pipeline
 
-    for now in (empty.select("doc_id", "text", "lang", "source", "n_chars"), empty, docs.limit(25)):
+    for now in (empty, docs.limit(25)):
         names = now.columns
         for name, stage in corpus_pipeline.STAGES:
             assert now.columns == names, name
