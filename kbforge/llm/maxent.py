@@ -64,13 +64,16 @@ def _ending(t: Texts, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
 
 
 class Words:
-    """The words of a batch: hash, ending class, and the first word of each text."""
+    """The words of a batch: hash, and the first word of each text."""
 
     def __init__(self, texts: pa.Array) -> None:
-        t = Texts(texts).lowered()
-        begin, end, self.first = t.words()
-        self.hash = t.hashes(begin, end)
-        self.ending = _ending(t, begin, end)
+        self.texts = Texts(texts).lowered()
+        self.begin, self.end, self.first = self.texts.words()
+        self.hash = self.texts.hashes(self.begin, self.end)
+
+    def endings(self, which: np.ndarray) -> np.ndarray:
+        """The number of the ending of some words."""
+        return _ending(self.texts, self.begin[which], self.end[which])
 
 
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -87,7 +90,7 @@ def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in by_bytes(batches, 0):
         w = Words(batch.column(0))
         u, at, n = np.unique(w.hash, return_index=True, return_counts=True)
-        held.append((u, w.ending[at], n))
+        held.append((u, w.endings(at), n))
         if sum(len(x[0]) for x in held) > 3_000_000:
             held = [merged()]
             if len(held[0][0]) > 1_500_000:
@@ -124,6 +127,10 @@ class Vocabulary:
         self.h, self.n = h[order], n[order].astype(np.int64)
         self.rest, self.docs, self.tokens, self.distinct, self.complete = rest, docs, tokens, distinct, complete
         k = len(h)
+        bits = max(1, k.bit_length())
+        self.shift = np.uint64(64 - bits)
+        self.upper = np.searchsorted(self.h, np.arange(1 << bits, dtype=np.uint64) << self.shift)
+        self.upper = np.append(self.upper, k)
         by_count = np.lexsort((self.h, -self.n))
         self.frequent = np.zeros(k + 1, bool)
         self.frequent[by_count[:FREQUENT]] = True
@@ -154,29 +161,47 @@ class Vocabulary:
         inner[up[to_right] - leaves] = weight[to_right]
         self.bias = np.log(inner / (weight[leaves : 2 * leaves - 1] - inner)).astype(np.float32)
         # the branches from the root to each leaf, one after the other
-        paths: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-        who, cur = np.arange(leaves), np.arange(leaves)
-        while len(who):
-            paths.append((who, (up[cur] - leaves).astype(np.int32), right[cur]))
-            cur = up[cur]
-            on = up[cur] >= 0
-            who, cur = who[on], cur[on]
-        size = np.bincount(np.concatenate([x for x, _, _ in paths]), minlength=leaves)
+        depth = np.zeros(2 * leaves, np.int32)
+        for x in self._levels(up, leaves):
+            depth[x] += 1
+        size = depth[:leaves]
         self.start = np.concatenate(([0], np.cumsum(size)))
         self.branch, self.side = np.empty(self.start[-1], np.int32), np.empty(self.start[-1], np.uint8)
-        for back, (x, b, s) in enumerate(paths):
-            place = self.start[x + 1] - 1 - back
-            self.branch[place], self.side[place] = b, s
+        cur = np.arange(leaves)
+        for back, x in enumerate(self._levels(up, leaves)):
+            place, own = self.start[x + 1] - 1 - back, cur[x]
+            self.branch[place], self.side[place] = up[own] - leaves, right[own]
+            cur[x] = up[own]
         in_class = np.concatenate(([0], np.cumsum(self.branch < classes - 1)))
         self.of_class = in_class[self.start[1:]] - in_class[self.start[:-1]]
+        self.of_class = self.of_class.astype(np.int32)
         self.of_word = size - self.of_class
 
+    @staticmethod
+    def _levels(up: np.ndarray, leaves: int) -> Iterator[np.ndarray]:
+        """The leaves that have a branch above them, those that have two, and so on."""
+        who, cur = np.arange(leaves), np.arange(leaves)
+        while len(who):
+            yield who
+            cur = up[cur]
+            on = up[cur] >= 0
+            who, cur = who[on], cur[on]
+
     def find(self, h: np.ndarray) -> np.ndarray:
         """Place of each hash, or -1."""
+        out = np.full(len(h), -1)
         if not len(self.h):
-            return np.full(len(h), -1)
-        at = np.minimum(np.searchsorted(self.h, h), len(self.h) - 1)
-        return np.where(self.h[at] == h, at, -1)
+            return out
+        # the upper bits of a hash tell where in the order it could be: a few places
+        upper = (h >> self.shift).astype(np.int64)
+        at, todo = self.upper[upper], np.arange(len(h))
+        stop = self.upper[upper + 1]
+        while len(todo := todo[at[todo] < stop[todo]]):
+            hit = self.h[at[todo]] == h[todo]
+            out[todo[hit]] = at[todo[hit]]
+            todo = todo[~hit]
+            at[todo] += 1
+        return out
 
 
 def laid_out(w: Words, v: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -188,9 +213,12 @@ def laid_out(w: Words, v: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarra
     is_end = np.zeros(total, bool)
     is_end[first[1:] - 1] = True
     place = np.full(total, -2)
-    place[~is_end] = v.find(w.hash)
+    found = v.find(w.hash)
+    place[~is_end] = found
+    tail = np.flatnonzero(found < 0)
+    found[tail] = len(v.h) + w.endings(tail)
     leaf = np.full(total, len(v.h) + ENDINGS)
-    leaf[~is_end] = np.where(place[~is_end] >= 0, place[~is_end], len(v.h) + w.ending)
+    leaf[~is_end] = found
     # the history of a token: the words before it in its text
     h = np.full(total, _START, np.uint64)
     h[~is_end] = w.hash
