@@ -189,7 +189,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20) -> DataFrame:
         )
         with batch_rows(spark, 4):
             bound = pairs.select("q_block", "block", "floors").mapInArrow(_packed, "q_block long, block long, floors binary")
-            both = bound.join(q.select("q_block", "q_ids", "q_rows"), "q_block").join(v.select("block", "ids", "rows"), "block").repartition("q_block", "block")
+            both = bound.join(q.select("q_block", "q_ids", "q_rows"), "q_block").join(v.select("block", "ids", "rows"), "block")
             new = both.select("q_ids", "q_rows", "ids", "rows", "floors").mapInArrow(_searched(k), "query_id long, vec_id long, score long")
             every = new if found is None else found.unionByName(new)
             found = written(every.withColumn("rank", F.row_number().over(best_first)).where(F.col("rank") <= k).drop("rank"))
