@@ -70,6 +70,14 @@ def test_emerging_and_lift(spark):
     assert {(r["region"], r["node"]): r["lift"] for r in mentions.lift(c, "region").collect()}["town", "outdoor"] == 1_600_000
 
 
+def test_lift_of_large_counts_is_exact(spark):
+    rows = [("east", "a", 40_000_000_007), ("east", "b", 3), ("west", "a", 5), ("west", "b", 30_000_000_001), ("none", "c", 0)]
+    got = {(r["region"], r["node"]): r["lift"] for r in mentions.lift(spark.createDataFrame(rows, "region string, node string, n long"), "region").collect()}
+    of = lambda k, x: sum(r[2] for r in rows if r[k] == x)
+    total = sum(r[2] for r in rows)
+    assert got == {(a, b): 10**6 * n * total // (of(0, a) * of(1, b)) if n else 0 for a, b, n in rows}
+
+
 def test_commands(spark):
     got = curate.parse('add edge "a" > "b"  # why\n\nweigh a > b set pref=3\nplace concept "c" under "a" instead of "b"\nsuggest ancestor a for /^n:/\nlimit depth of a to 4\nrequire disjoint a, b')
     assert [c.verb for c in got] == ["add edge", "weigh", "place concept", "suggest ancestor", "limit depth", "require disjoint"]
