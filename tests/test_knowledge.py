@@ -1,6 +1,7 @@
 """Relations, metadata, matching, mentions and curation: worked examples."""
 
 import datetime as dt
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -61,6 +62,25 @@ def test_context_decides(spark):
     assert got[1] == ("actor", "decided") and got[2][1] == "undecided"
 
 
+@pytest.mark.parametrize("seed", range(3))
+def test_classes_of_nodes_decide_as_nodes(spark, seed):
+    r = random.Random(seed)
+    kinds = [([x for x in "abcd" if r.random() < 0.6], [x for x in "efgh" if r.random() < 0.4]) for _ in range(6)]
+    nodes = {f"n{i:03}": kinds[r.randrange(6)] for i in range(60 if seed else 12)}
+    first = {x: min((n for n, (a, _) in nodes.items() if x in a), default=None) for x in "abcd"}
+    senses = spark.createDataFrame([(x, n, first[x] == n) for n, (a, _) in nodes.items() for x in a], "surface string, node string, is_default boolean")
+    near, far = (spark.createDataFrame([(n, x) for n, k in nodes.items() for x in k[i]], "node string, term string") for i in (0, 1))
+    words = spark.createDataFrame([(t, x) for t in range(20) for x in "abcdefghz" if r.random() < 0.5], "text_id long, term string")
+    m = words.select("text_id", F.col("term").alias("surface"))
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    want = rows(mentions.disambiguate(m, senses, mentions.overlap(words, near), mentions.overlap(words, far)))
+    assert want and rows(mentions.disambiguate_texts(m, senses, words, near, far)) == want
+    assert rows(mentions.disambiguate_texts(m, senses, words, social=far)) == rows(mentions.disambiguate(m, senses, social=mentions.overlap(words, far)))
+    # copies are one class, but for the nodes that are a surface's default
+    known = mentions.classes(senses, near, far)
+    assert known.count() <= len(kinds) + 4 and known.agg(F.sum("copies")).first()[0] == len({n for n, (a, _) in nodes.items() if a})
+
+
 def test_emerging_and_lift(spark):
     now = dt.datetime(2024, 1, 2)
     rows = [("hot", now - dt.timedelta(minutes=5))] * 5 + [("old", now - dt.timedelta(hours=5))] * 5
