@@ -138,3 +138,16 @@ def test_storage_is_measured(spark, tmp_path):
 def test_sampled_paths_depend_on_leaf_and_seed_alone(spark, n):
     leaves = spark.createDataFrame([(f"l{i}",) for i in range(50)], "node string")
     assert curate.sample_paths(leaves, n).collect() == curate.sample_paths(leaves.repartition(5), n).collect()
+
+
+def test_exceeded_rows_by_brute_force_without_pairs(spark):
+    from kbforge.workloads.formats import exceeded
+
+    rows = [(i, (None, 1, 2)[i % 3], (None, 0.0, -0.0, -5.5, float("nan"), 7.25)[i * i % 7 % 6]) for i in range(60)]
+    df = spark.createDataFrame(rows, "k long, g int, v double")
+    more = lambda x, y: (x != x and y == y) or x > y
+    want = {k: n for k, g, v in rows if None not in (g, v) and (n := sum(g == h and w is not None and more(v, w) for _, h, w in rows))}
+    assert want and {r["k"]: r["below"] for r in exceeded(df, "g", "v").collect()} == want
+    # 200,000 rows of one key would make 20 billion pairs
+    many = spark.range(200_000).select(F.lit(1).alias("g"), F.col("id").cast("double").alias("v"))
+    assert exceeded(many, "g", "v").agg(F.sum("below")).first()[0] == 200_000 * 199_999 // 2
