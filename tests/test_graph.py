@@ -161,3 +161,12 @@ def test_empty_graph(spark):
     assert arborescence.solve(e, "r").count() == 0
     assert acyclic.break_cycles(e, None).count() == 0
     assert graphs.ancestors(e).where(F.lit(True)).count() == 0
+
+
+def test_baskets_count_what_mentions_count(spark):
+    pairs = spark.createDataFrame([("a", "b"), ("a", "c"), ("b", "a"), ("c", "z")], "src string, dst string")
+    held = {1: ["a", "b"], 2: ["b", "c", "x"], -1: ["a"], 7: ["x"]}
+    lines = [(1, [1, -1]), (1, [2, 1]), (2, [2, -1]), (3, [7]), (4, [2]), (4, [2]), (5, [1])]
+    got = weights.cooccurrence_of_baskets(pairs, spark.createDataFrame(lines, "doc long, baskets array<long>"), spark.createDataFrame(list(held.items()), "basket long, nodes array<string>"))
+    mentions = spark.createDataFrame(sorted({(d, n) for d, bs in lines for b in bs for n in held[b]}), "doc long, node string")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, weights.cooccurrence(pairs, mentions).collect()))
