@@ -134,35 +134,182 @@ def _chi2(df: int, tail: float) -> float:
     return high
 
 
-def _solve(names: tuple[str, ...], floors: tuple[float, ...], cover: float):
-    """Turns the sums of the kept rows of each group into its centre and precision, scaled to be consistent."""
-    d = len(names)
-    inside = 1.0 if cover >= 1 else None
-    if inside is None:
-        q = _chi2(d, 1 - cover)
+#: Estimates are made of each source of a language (level 0), each language (1) and all (2) at once.
+_BY = ("level", "lang", "source")
+_KEYS = "level int, lang string, source string"
+#: Groups whose sums a task holds before it hands them on.
+HELD = 4096
+
+
+def _matrix(batch: pa.RecordBatch, name: str) -> np.ndarray:
+    """A column of lists of one length, a row for each."""
+    return batch.column(name).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
+
+
+def _codes(batch: pa.RecordBatch) -> np.ndarray:
+    """A number for each row, which the rows of its group in the batch share."""
+    code = batch.column("level").to_numpy(zero_copy_only=False).astype(np.int64)
+    for c in ("lang", "source"):
+        coded = batch.column(c).dictionary_encode("encode")
+        code = code * (len(coded.dictionary) + 1) + coded.indices.to_numpy(zero_copy_only=False)
+    return code
+
+
+def _groups(batch: pa.RecordBatch, at: np.ndarray) -> list[tuple]:
+    return list(zip(*(batch.column(c).take(pa.array(at)).to_pylist() for c in _BY), strict=True))
+
+
+def _laid(groups: list[tuple], values: np.ndarray, name: str) -> pa.RecordBatch:
+    """Groups with a list of numbers each."""
+    keys = [pa.array([g[i] for g in groups], t) for i, t in enumerate((pa.int32(), pa.string(), pa.string()))]
+    at = np.arange(len(groups) + 1, dtype=np.int32) * np.int32(values.shape[1])
+    return pa.RecordBatch.from_arrays([*keys, pa.ListArray.from_arrays(pa.array(at), pa.array(np.ascontiguousarray(values).ravel()))], names=[*_BY, name])
+
+
+def _distances(batch: pa.RecordBatch, d: int) -> np.ndarray:
+    """Squared distances of the rows from each of their group's estimates (estimates x rows); of equal rows equal to the last bit.
+
+    An estimate is a count, the centre, the upper half of the precision, and the logarithm of the scatter's determinant."""
+    z, e = np.ascontiguousarray(_matrix(batch, "z").T), np.ascontiguousarray(_matrix(batch, "estimate").T)
+    a, b = np.triu_indices(d)
+    e = e.reshape(-1, 2 + d + len(a), batch.num_rows)
+    diff = z - e[:, 1 : 1 + d]
+    out = np.zeros((len(e), batch.num_rows))
+    for k in range(len(a)):
+        out += (1.0 if a[k] == b[k] else 2.0) * e[:, 1 + d + k] * diff[:, a[k]] * diff[:, b[k]]
+    return out
+
+
+def _far(d: int):
+    """The distances of each row."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                far = _distances(batch, d)
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in _BY), *map(pa.array, far)], names=[*_BY, *(f"d{i}" for i in range(len(far)))])
+
+    return run
+
+
+def _added(d: int, limit: float | None = None):
+    """Count, sums and sums of products of each group's rows; with estimates once for each, of the rows within the limit or its limits."""
+    a, b = np.triu_indices(d)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[tuple, np.ndarray] = {}
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            z = _matrix(batch, "z")
+            terms = np.column_stack((np.ones(len(z)), z, z[:, a] * z[:, b]))
+            if "estimate" in batch.schema.names:
+                near = _distances(batch, d) <= (_matrix(batch, "limits").T if limit is None else limit)
+                terms = np.hstack([terms * x[:, None] for x in near])
+            code = _codes(batch)
+            order = np.argsort(code, kind="stable")
+            at = np.flatnonzero(np.diff(code[order], prepend=-1))
+            for group, total in zip(_groups(batch, order[at]), np.add.reduceat(terms[order], at, axis=0), strict=True):
+                held[group] = held[group] + total if group in held else total
+            if len(held) > HELD:
+                yield _laid(list(held), np.array(list(held.values())), "sums")
+                held = {}
+        if held:
+            yield _laid(list(held), np.array(list(held.values())), "sums")
+
+    return run
+
+
+def _solve(floors: tuple[float, ...], cover: float):
+    """Adds the sums of each group, which come in order of the groups, and turns them into estimates, scaled to be consistent."""
+    d = len(floors)
+    a, b = np.triu_indices(d)
+    inside = 1.0
+    if cover < 1:
         # share of the variance that the inner part of a normal has
-        inside = (1 - _survival(d + 2, q)) / cover
+        inside = (1 - _survival(d + 2, _chi2(d, 1 - cover))) / cover
+
+    def solved(groups: list[tuple], sums: np.ndarray) -> pa.RecordBatch:
+        some = np.flatnonzero(sums[:, :: 1 + d + len(a)].any(1))
+        s = sums[some].reshape(len(some), -1, 1 + d + len(a))
+        n = s[:, :, :1]
+        mean = s / np.maximum(n, 1)
+        centre = mean[:, :, 1 : 1 + d]
+        cov = np.empty((*centre.shape, d))
+        cov[:, :, a, b] = cov[:, :, b, a] = mean[:, :, 1 + d :]
+        cov = (cov - centre[..., :, None] * centre[..., None, :]) / inside
+        # a spread below its floor is raised to it
+        at = np.arange(d)
+        cov[..., at, at] = np.maximum(cov[..., at, at], np.square(floors))
+        log_det = np.where(n[..., 0] > 0, np.linalg.slogdet(cov)[1], np.inf)
+        made = np.concatenate((n, centre, np.linalg.inv(cov)[..., a, b], log_det[..., None]), axis=2)
+        return _laid([groups[i] for i in some], made.reshape(len(some), s.shape[1] * made.shape[2]), "estimate")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        open_group, so_far = None, None
         for batch in batches:
-            n = batch.column("n").to_numpy().astype(float)
-            s1 = np.array(batch.column("s1").to_pylist(), float).reshape(len(n), d)
-            s2 = np.array(batch.column("s2").to_pylist(), float).reshape(len(n), d, d)
-            centre = s1 / n[:, None]
-            cov = s2 / n[:, None, None] - centre[:, :, None] * centre[:, None, :]
-            cov = cov / inside
-            # a spread below its floor is raised to it
-            at = np.arange(d)
-            cov[:, at, at] = np.maximum(cov[:, at, at], 0) + np.maximum(0, np.square(floors) - np.maximum(cov[:, at, at], 0))
-            precision, log_det = np.linalg.inv(cov), np.linalg.slogdet(cov)[1]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in _BY), batch.column("n"), pa.array(centre.tolist(), pa.list_(pa.float64())), pa.array(precision.reshape(len(n), d * d).tolist(), pa.list_(pa.float64())), pa.array(log_det)], names=[*_BY, "n", "centre", "precision", "log_det"])
+            if not batch.num_rows:
+                continue
+            at = np.flatnonzero(np.diff(_codes(batch), prepend=-1))
+            groups, sums = _groups(batch, at), np.add.reduceat(_matrix(batch, "sums"), at, axis=0)
+            if groups[0] == open_group:
+                sums[0] += so_far
+            elif open_group is not None:
+                groups, sums = [open_group, *groups], np.vstack((so_far, sums))
+            # the last group may go on
+            open_group, so_far = groups[-1], sums[-1]
+            if len(groups) > 1:
+                yield solved(groups[:-1], sums[:-1])
+        if open_group is not None:
+            yield solved([open_group], so_far[None])
 
     return run
 
 
-#: Estimates are made of each source of a language (level 0), each language (1) and all (2) at once.
-_BY = ("level", "lang", "source")
-_ESTIMATE = "level int, lang string, source string, n long, centre array<double>, precision array<double>, log_det double"
+def _starts(floors: tuple[float, ...]):
+    """The two first estimates of each group: by its quartiles, and the one that it has."""
+    d = len(floors)
+    a, b = np.triu_indices(d)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                q, plain = _matrix(batch, "quartiles").reshape(-1, d, 3), _matrix(batch, "estimate")
+                spread = np.maximum((q[:, :, 2] - q[:, :, 0]) / 1.349, floors)
+                precision = np.where(a == b, 1 / np.square(spread[:, a]), 0.0)
+                log_det = 2 * np.log(spread).sum(1, keepdims=True)
+                yield _laid(_groups(batch, np.arange(len(q))), np.hstack((plain[:, :1], q[:, :, 1], precision, log_det, plain)), "estimate")
+
+    return run
+
+
+def _least(d: int):
+    """Of the estimates of each group the one of the smallest determinant."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                e = _matrix(batch, "estimate").reshape(batch.num_rows, -1, 2 + d + d * (d + 1) // 2)
+                at = np.arange(len(e))
+                yield _laid(_groups(batch, at), e[at, e[:, :, -1].argmin(1)], "estimate")
+
+    return run
+
+
+def _opened(d: int):
+    """Estimates as count, centre and whole precision."""
+    a, b = np.triu_indices(d)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                e = _matrix(batch, "estimate")
+                precision = np.empty((len(e), d, d))
+                precision[:, a, b] = precision[:, b, a] = e[:, 1 + d : -1]
+                lists = [pa.array(x.tolist(), pa.list_(pa.float64())) for x in (e[:, 1 : 1 + d], precision.reshape(len(e), d * d))]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in _BY), pa.array(e[:, 0].astype(np.int64)), *lists], names=[*_BY, "n", "centre", "precision"])
+
+    return run
 
 
 def _distance(names: tuple[str, ...]):
@@ -172,46 +319,36 @@ def _distance(names: tuple[str, ...]):
     return sum((diff[i] * (F.element_at("precision", i * d + i + 1) * diff[i] + sum((2 * F.element_at("precision", i * d + j + 1) * diff[j] for j in range(i + 1, d)), F.lit(0.0))) for i in range(d)), F.lit(0.0))
 
 
-def _sums_of(rows: DataFrame, names: tuple[str, ...]) -> DataFrame:
-    """Sums and sums of products, in aggregates small enough for generated code."""
-    d = len(names)
-    at = {p: k for k, p in enumerate((i, j) for i in range(d) for j in range(i, d))}
-    products = [F.sum(F.col(names[i]) * F.col(names[j])) for i, j in at]
-    cuts = [products[k : k + 12] for k in range(0, len(products), 12)]
-    out = rows.groupBy(*_BY).agg(F.count(F.lit(1)).alias("n"), F.array(*[F.sum(c) for c in names]).alias("s1"))
-    for k, cut in enumerate(cuts):
-        out = _with(out, rows.groupBy(*_BY).agg(F.array(*cut).alias(f"p{k}")))
-    half = F.concat(*[F.col(f"p{k}") for k in range(len(cuts))])
-    return out.withColumn("half", half).select(*_BY, "n", "s1", F.array(*[F.col("half")[at[min(i, j), max(i, j)]] for i in range(d) for j in range(d)]).alias("s2"))
-
-
 def _with(rows: DataFrame, of_group: DataFrame) -> DataFrame:
     e = of_group.withColumnsRenamed({c: f"__{c}" for c in _BY})
     return rows.join(e, [rows[c].eqNullSafe(e[f"__{c}"]) for c in _BY]).drop(*[f"__{c}" for c in _BY])
 
 
+def _solved(rows: DataFrame, floors: tuple[float, ...], cover: float, limit: float | None = None) -> DataFrame:
+    """An estimate from each group's rows; if these come with estimates one for each, from the rows within the limit or their limits."""
+    sums = rows.mapInArrow(_added(len(floors), limit), f"{_KEYS}, sums array<double>").repartition(*_BY).sortWithinPartitions(*_BY)
+    return written(sums.mapInArrow(_solve(floors, cover), f"{_KEYS}, estimate array<double>"))
+
+
 def estimates(rows: DataFrame, names: tuple[str, ...] = STATS, floors: tuple[float, ...] = FLOOR, cover: float = COVER, steps: int = STEPS) -> DataFrame:
-    """The minimum covariance determinant estimate of every (level, lang, source) of rows, reweighted."""
+    """The minimum covariance determinant estimate of every (level, lang, source) of rows, reweighted.
+
+    The steps from both starts are taken together. Distances and sums are made in tasks, so that a step is two small plans."""
     d = len(names)
-    quantiles = rows.groupBy(*_BY).agg(F.count(F.lit(1)).alias("n"), *[F.percentile_approx(c, F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 1000).alias(c) for c in names])
-    spread = [F.greatest((F.col(c)[2] - F.col(c)[0]) / 1.349, F.lit(f)) for c, f in zip(names, floors, strict=True)]
-    robust = quantiles.select(*_BY, "n", F.array(*[F.col(c)[1] for c in names]).alias("centre"), F.array(*[1 / (spread[i] * spread[i]) if i == j else F.lit(0.0) for i in range(d) for j in range(d)]).alias("precision"))
-    plain = _sums_of(rows, names).mapInArrow(_solve(names, floors, 1.0), _ESTIMATE).drop("log_det")
-    best = None
-    for start in (robust, plain):
-        now = written(start)
-        for _ in range(steps):
-            near = written(_with(rows, now.drop("n", "log_det")).withColumn("d2", _distance(names)).select(*_BY, *names, "d2"))
-            limits = near.groupBy(*_BY).agg(F.percentile_approx("d2", F.lit(cover), 1000).alias("limit"))
-            kept = _with(near, limits).where(F.col("d2") <= F.col("limit"))
-            before, now = now, written(_sums_of(kept, names).mapInArrow(_solve(names, floors, cover), _ESTIMATE))
-            drop(before)
-            drop(near)
-        best = now if best is None else best.unionByName(now)
+    z = rows.select(*_BY, F.array(*names).alias("z"))
+    quartiles = rows.groupBy(*_BY).agg(F.flatten(F.array(*[F.percentile_approx(c, F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 1000) for c in names])).alias("quartiles"))
+    now = written(_with(quartiles, _solved(z, floors, 1.0)).mapInArrow(_starts(floors), f"{_KEYS}, estimate array<double>"))
+    for _ in range(steps):
+        far = _with(z, now).mapInArrow(_far(d), f"{_KEYS}, d0 double, d1 double")
+        limits = far.groupBy(*_BY).agg(F.array(*[F.percentile_approx(c, F.lit(cover), 1000) for c in ("d0", "d1")]).alias("limits"))
+        before, limited = now, written(_with(limits, now))
+        now = _solved(_with(z, limited), floors, cover)
+        drop(before)
+        drop(limited)
     # of the two the one of the smaller determinant
-    least = best.groupBy(*_BY).agg(F.min_by(F.struct("n", "centre", "precision"), "log_det").alias("e")).select(*_BY, "e.*")
-    near = _with(rows, written(least).drop("n")).where(_distance(names) <= _chi2(d, NEAR))
-    return written(_sums_of(near, names).mapInArrow(_solve(names, floors, 1 - NEAR), _ESTIMATE)).drop("log_det")
+    least = now.mapInArrow(_least(d), f"{_KEYS}, estimate array<double>")
+    last = _solved(_with(z, least), floors, 1 - NEAR, _chi2(d, NEAR))
+    return written(last.mapInArrow(_opened(d), f"{_KEYS}, n long, centre array<double>, precision array<double>"))
 
 
 def verdicts(docs: DataFrame, *keep, tail: float = TAIL, small: int = SMALL) -> DataFrame:

@@ -281,6 +281,53 @@ def test_quality_separates_junk(spark):
     assert kept.columns == d.columns and 0.5 * d.count() < kept.count() < d.count()
 
 
+def mcd_by_hand(x, floors, cover, steps):
+    """Count, centre and precision of the estimate of one group's rows."""
+    d = x.shape[1]
+
+    def solved(rows, share):
+        q = quality._chi2(d, 1 - share) if share < 1 else None
+        cov = np.cov(rows.T, bias=True).reshape(d, d) / (1 if q is None else (1 - quality._survival(d + 2, q)) / share)
+        cov[range(d), range(d)] = np.maximum(np.diag(cov), np.square(floors))
+        return len(rows), rows.mean(0), np.linalg.inv(cov), np.linalg.slogdet(cov)[1]
+
+    far = lambda e: np.einsum("ni,ij,nj->n", x - e[1], e[2], x - e[1])
+    low, mid, high = np.quantile(x, (0.25, 0.5, 0.75), axis=0, method="inverted_cdf")
+    ends = []
+    for e in ((0, mid, np.diag(1 / np.square(np.maximum((high - low) / 1.349, floors)))), solved(x, 1.0)):
+        for _ in range(steps):
+            e = solved(x[far(e) <= np.quantile(far(e), cover, method="inverted_cdf") * (1 + 1e-12)], cover)
+        ends.append(e)
+    return solved(x[far(min(ends, key=lambda e: e[3])) <= quality._chi2(d, quality.NEAR)], 1 - quality.NEAR)[:3]
+
+
+def test_quality_estimates_by_brute_force(spark, monkeypatch):
+    r = np.random.default_rng(4)
+    groups = [(0, None, "s"), (0, "en", None), (1, None, None), (2, None, None), (0, "en", "one")]
+    data = {g: r.normal(size=(n, 3)) * (1, 2, 0.01) + (r.random((n, 1)) < 0.1) * (9, 0, 1) for g, n in zip(groups, (300, 221, 150, 400, 1), strict=True)}
+    rows = [(*g, *map(float, x)) for g, m in data.items() for x in m]
+    random.Random(1).shuffle(rows)
+    floors = (0.1, 0.1, 0.2)
+    # so that tasks hand on their sums before they end
+    monkeypatch.setattr(quality, "HELD", 2)
+    df = spark.createDataFrame(rows, "level int, lang string, source string, a double, b double, c double").repartition(3)
+    with quality.batch_rows(spark, 50):
+        got = {(x["level"], x["lang"], x["source"]): x for x in quality.estimates(df, ("a", "b", "c"), floors, 0.75, 3).collect()}
+    assert set(got) == set(groups)
+    for g, m in data.items():
+        n, centre, precision = mcd_by_hand(m, floors, 0.75, 3)
+        assert got[g]["n"] == n
+        assert np.allclose(got[g]["centre"], centre) and np.allclose(np.reshape(got[g]["precision"], (3, 3)), precision)
+
+
+def test_quality_steps_are_few_jobs(spark, docs):
+    jobs = spark.sparkContext._jsc.sc().dagScheduler().numTotalJobs
+    before = jobs()
+    quality.verdicts(docs, "doc_id").count()
+    # what a driver holds of plans and stages grows with them
+    assert jobs() - before <= 60
+
+
 def test_chi_square_quantiles():
     assert abs(quality._chi2(2, 0.05) - 5.9915) < 1e-3 and abs(quality._chi2(5, 0.01) - 15.0863) < 1e-3
 
