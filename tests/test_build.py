@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from kbforge.functions.sql import register, register_tree
 from kbforge.operators import curate, graphs, mentions, metadata, pages
 from kbforge.plans.rebuild import rebuild, storage, vertical_of
+from kbforge.workloads.curation import commands, q_cmd_violations
+from kbforge.workloads.graph import built
 
 SF = "/root/testdata/sf0.001"
 
@@ -77,6 +79,28 @@ def test_rebuild_replays_commands(spark):
     assert {(x["node"], x["vertical"]) for x in vertical_of(again.tree, "c:root").collect()} >= {("a:y:1", "v:b"), ("c:x:two", "v:b"), ("v:a", "v:a")}
 
 
+def test_violations_look_at_instances_too(spark, tmp_path):
+    """An instance that stands under its wished ancestor without commands makes its command redundant."""
+    for t in ("nation", "region", "customer", "supplier", "orders", "lineitem"):
+        (tmp_path / f"{t}.parquet").symlink_to(f"{SF}/{t}.parquet")
+    # part 1 is the only large one and shares its noun, so its lineage is c:name:large 1 > c:adj:large
+    name = F.when(F.col("p_partkey") == 1, "large 1").when(F.col("p_partkey") == 2, "small 1").otherwise(F.regexp_replace("p_name", "^large ", "huge "))
+    spark.read.parquet(f"{SF}/part.parquet").withColumn("p_name", name).write.parquet(str(tmp_path / "part.parquet"))
+    d = str(tmp_path)
+    parent = {x["child"]: x["parent"] for x in built(spark, d).tree.collect()}
+    assert parent["a:part:1"] == "c:name:large 1" and parent["c:name:large 1"] == "c:adj:large"
+
+    def above(node):
+        while node in parent:
+            node = parent[node]
+            yield node
+
+    wishes = commands(spark, d, built(spark, d).edges).where(F.col("verb").isin("suggest ancestor", "require ancestor", "place concept", "place instance")).collect()
+    want = {(x["seq"], x["verb"]) for x in wishes if x["a"] in above(x["b"])}
+    got = {(x["seq"], x["verb"]) for x in q_cmd_violations(spark, d).where("kind = 'redundant'").collect()}
+    assert got == want and (17, "place instance") in got
+
+
 def test_vertical_of_deep_chains(spark):
     chain = [(f"n{i}", f"n{i + 1}") for i in range(20)] + [("r", "n0"), ("r", "m")]
     tree = spark.createDataFrame([(b, a) for a, b in chain], "child string, parent string")
